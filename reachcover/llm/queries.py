@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, mixing, pii, quality, sharding, tokens, toxicity
+from . import decontam, mixing, pii, quality, sharding, substrings, tokens, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,12 +38,16 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.remove(table(spark, sf_dir, "documents"))
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_personal_data, op3_quality, op5_toxicity, op6_decontamination, op7_resharding, op8_token_counts, op10_mixing)}
+    return {f.__name__: f for f in (op1_personal_data, op3_quality, op5_toxicity, op6_decontamination, op7_resharding, op8_token_counts, op9_substring_dedup, op10_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
