@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, mixing, pii, quality, sharding, substrings, tokens, toxicity
+from . import decontam, minhash, mixing, pii, quality, sharding, substrings, tokens, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,6 +21,10 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op4_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.link(table(spark, sf_dir, "documents"), size=2)
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).drop("probabilities")
 
@@ -47,7 +51,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_personal_data, op3_quality, op5_toxicity, op6_decontamination, op7_resharding, op8_token_counts, op9_substring_dedup, op10_mixing)}
+    return {f.__name__: f for f in (op1_personal_data, op3_quality, op4_minhash_dedup, op5_toxicity, op6_decontamination, op7_resharding, op8_token_counts, op9_substring_dedup, op10_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
