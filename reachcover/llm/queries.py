@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, minhash, mixing, pii, quality, sharding, substrings, tokens, toxicity
+from . import decontam, embedding, minhash, mixing, pii, quality, sharding, substrings, tokens, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,6 +17,10 @@ def op1_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(table(spark, sf_dir, "documents"))
 
 
+def op2_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding.link(table(spark, sf_dir, "embeddings"))
+
+
 def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -51,7 +55,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_personal_data, op3_quality, op4_minhash_dedup, op5_toxicity, op6_decontamination, op7_resharding, op8_token_counts, op9_substring_dedup, op10_mixing)}
+    return {f.__name__: f for f in (op1_personal_data, op2_embedding_dedup, op3_quality, op4_minhash_dedup, op5_toxicity, op6_decontamination, op7_resharding, op8_token_counts, op9_substring_dedup, op10_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
