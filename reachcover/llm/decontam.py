@@ -18,7 +18,7 @@ from bisect import bisect_left
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textmap import id_text, map_rows
+from .textmap import id_text, map_rows, slices, small_batches
 
 WIDTH = 10
 #: Bytes of item text that one automaton holds; more items make more automata, which a text passes one after the other.
@@ -141,7 +141,7 @@ def cut_or_drop(docs: DataFrame, benchmark: DataFrame, how: str = "drop", max_sh
 
     def run(batches):
         automata = _automata(shared.value, width)
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, at)):
             texts = batch.column(at).to_pylist()
             found = [_hits(t, automata) for t in texts]
             if how == "drop":
@@ -150,7 +150,7 @@ def cut_or_drop(docs: DataFrame, benchmark: DataFrame, how: str = "drop", max_sh
                 fixed = [_cut(t, h) if h else t for t, (h, _) in zip(texts, found)]
                 yield batch.set_column(at, batch.schema.field(at), pa.array(fixed, type=batch.schema.field(at).type))
 
-    return docs.mapInArrow(run, docs.schema)
+    return small_batches(docs).mapInArrow(run, docs.schema)
 
 
 def _hits(text: str | None, automata: list) -> tuple[set[int], int]:

@@ -11,6 +11,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .textmap import small_batches
+
 MIN_BITS, MAX_BITS, PER_KEY = 1 << 15, 1 << 28, 16
 
 
@@ -31,15 +33,23 @@ class KeyBitmap:
     def position(self, key: Column) -> Column:
         return F.pmod(F.xxhash64(F.lit("bitmap"), key), F.lit(self.bits)).cast("long")
 
+    def tester(self, inside: bool = True):
+        """Function that keeps the rows of a batch whose key may be in the set (or, exactly, the others) by its last column, and drops that column."""
+        data = self.data
+
+        def test(batch: pa.RecordBatch) -> pa.RecordBatch:
+            bits, p = data.value, batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False)
+            hit = ((bits[p >> 3] >> (p & 7).astype(np.uint8)) & 1).astype(bool)
+            return batch.select(range(batch.num_columns - 1)).filter(pa.array(hit == inside))
+
+        return test
+
     def only(self, rows: DataFrame, key: str, inside: bool = True) -> DataFrame:
         """Rows whose key may be in the set; with inside=False the others, exactly the rest."""
-        data = self.data
+        test = self.tester(inside)
 
         def run(batches):
-            bits = data.value
             for b in batches:
-                p = b.column(b.num_columns - 1).to_numpy()
-                hit = (bits[p >> 3] >> (p & 7).astype(np.uint8)) & 1
-                yield b.slice(0).filter(pa.array(hit.astype(bool) == inside)).select(range(b.num_columns - 1))
+                yield test(b)
 
-        return rows.withColumn("__p", self.position(F.col(key))).mapInArrow(run, rows.schema)
+        return small_batches(rows).withColumn("__p", self.position(F.col(key))).mapInArrow(run, rows.schema)

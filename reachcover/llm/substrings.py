@@ -153,9 +153,10 @@ def remove(docs: DataFrame, window: int = WINDOW, with_text: bool = False, id_co
 
         return work
 
-    rest = bitmap.only(found.rows, "rk", inside=False).select("doc_id", F.lit(False).alias("cut"), F.lit(None).cast("array<int>").alias("places"), "text")
+    none = F.lit(None).cast("array<int>")
+    rest = found.rows.select("doc_id", F.lit(False).alias("cut"), none.alias("places"), "text", F.col("rk").alias("__rk"))
     some = bitmap.only(found.rows, "rk").join(cuts.withColumn("cut", F.lit(True)), "rk", "left").select("doc_id", F.coalesce("cut", F.lit(False)).alias("cut"), "places", "text")
-    return map_rows(rest.unionByName(some), make, out)
+    return map_rows(rest, make, out, only=(bitmap, "__rk", False)).unionByName(map_rows(some, make, out))
 
 
 def longest_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", levels: int = 16) -> DataFrame:

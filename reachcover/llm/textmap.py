@@ -6,48 +6,68 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-#: Texts are handed to numpy code in blocks of about this many characters, so memory follows the block and not the batch.
-BLOCK_CHARS = 1 << 20
+#: Texts are handed to Python code in slices of about this many bytes, so memory follows the slice and not the batch.
+BLOCK_BYTES = 1 << 20
 
 
 def ddl(text: str) -> T.StructType:
     return T._parse_datatype_string(text) if not isinstance(text, T.StructType) else text
 
 
-def map_rows(df: DataFrame, make: Callable[[], Callable[..., dict]], out: str, whole: bool = False) -> DataFrame:
+#: Rows of an Arrow batch between Spark and Python; texts are long, and both sides hold a whole batch.
+BATCH_ROWS = 1000
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """Lower the session's Arrow batch size where it is larger; a setting that may change at run time."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= BATCH_ROWS:
+        conf.set(name, str(BATCH_ROWS))
+    return df
+
+
+def map_rows(df: DataFrame, make: Callable[[], Callable[..., dict]], out: str, whole: bool = False, only=None) -> DataFrame:
     """Map Arrow batches of `df` to rows of schema `out` (DDL).
 
     `make` runs once a task and returns a function that takes one Python list a column and returns a dict of equally
-    long output columns. With `whole` the lists hold a full Arrow batch, otherwise blocks of about BLOCK_CHARS characters
-    of the last column.
+    long output columns. With `whole` the lists hold a full Arrow batch, otherwise slices of about BLOCK_BYTES of the last
+    column's text. `only`: a (bitmap, key, inside) triple; rows that it rules out are left out in the same Python worker.
     """
     schema = to_arrow_schema(ddl(out))
+    if only is not None:
+        bitmap, key, inside = only
+        df = df.withColumn("__p", bitmap.position(F.col(key))).drop(*([key] if key.startswith("__") else []))
+        test = bitmap.tester(inside)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
         for batch in batches:
-            columns = [c.to_pylist() for c in batch.columns]
-            for lo, hi in [(0, len(columns[0]))] if whole else blocks(columns[-1]):
-                got = work(*[c[lo:hi] for c in columns])
+            if only is not None:
+                batch = test(batch)
+            for part in [batch] if whole else slices(batch, batch.num_columns - 1):
+                got = work(*[c.to_pylist() for c in part.columns])
                 yield pa.RecordBatch.from_arrays([got[f.name] if isinstance(got[f.name], pa.Array) else pa.array(got[f.name], type=f.type) for f in schema], schema=schema)
 
-    return df.mapInArrow(run, ddl(out))
+    return small_batches(df).mapInArrow(run, ddl(out))
 
 
-def blocks(texts: list) -> Iterator[tuple[int, int]]:
-    lo = size = 0
-    for i, t in enumerate(texts):
-        size += len(t) if t is not None else 0
-        if size >= BLOCK_CHARS:
-            yield lo, i + 1
-            lo, size = i + 1, 0
-    if lo < len(texts):
-        yield lo, len(texts)
+def slices(batch: pa.RecordBatch, text: int) -> Iterator[pa.RecordBatch]:
+    """Consecutive rows with about BLOCK_BYTES of text; a longer text stands alone."""
+    if not batch.num_rows:
+        return
+    size = np.cumsum(pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False).astype(np.int64) + 16)
+    lo = 0
+    while lo < batch.num_rows:
+        done = size[lo - 1] if lo else 0
+        hi = max(lo + 1, int(np.searchsorted(size, done + BLOCK_BYTES)))
+        yield batch.slice(lo, hi - lo)
+        lo = hi
 
 
 def id_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -55,11 +75,7 @@ def id_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
-def binary_array(pieces: list[np.ndarray]) -> pa.Array:
-    return pa.array([p.tobytes() for p in pieces], type=pa.binary())
-
-
-def keep(df: DataFrame, spark=None) -> DataFrame:
+def keep(df: DataFrame) -> DataFrame:
     """Cut lineage with a reliable checkpoint in the shared folder that the session names; own folder only if it is unset."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)

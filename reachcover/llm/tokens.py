@@ -18,12 +18,12 @@ from functools import lru_cache
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textmap import id_text, map_rows
+from .textmap import id_text, map_rows, small_batches
 
 #: Fixed values of the public vocabulary: its pre-tokeniser pattern and special strings are read from the tokenizer package and file.
 LIMIT = 1024
 #: Pieces whose counts a worker keeps; then it starts afresh.
-CACHE_PIECES = 400_000
+CACHE_PIECES = 300_000
 #: Pieces of more bytes are not cached.
 CACHE_BYTES = 64
 
@@ -209,7 +209,7 @@ def truncate(docs: DataFrame, budget: int, name: str = "byte_bpe_50k.json", text
             cut = [t if t is None or c.count(t) <= budget else t[: c.fit(t, budget)] for t in b.column(at).to_pylist()]
             yield b.set_column(at, b.schema.field(at), pa.array(cut, type=b.schema.field(at).type))
 
-    return docs.mapInArrow(run, docs.schema)
+    return small_batches(docs).mapInArrow(run, docs.schema)
 
 
 def prefix_table(docs: DataFrame, name: str = "byte_bpe_50k.json", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
