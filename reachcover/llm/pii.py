@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import re
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -154,8 +155,6 @@ def find(docs: DataFrame, rounds: int = ROUNDS, worth: float = WORTH, min_instan
 
 def mask(docs: DataFrame, found: DataFrame, text_col: str = "text") -> DataFrame:
     """Texts with each span replaced by its kind in brackets; found(doc_id, spans) as returned by find()."""
-    import pandas as pd
-
     @F.pandas_udf("string")
     def hide(texts: pd.Series, spans: pd.Series) -> pd.Series:
         def one(t, s):

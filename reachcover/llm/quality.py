@@ -21,7 +21,7 @@ from .textmap import id_text, map_rows
 
 MAX_TRAIN, MAX_CHUNKS = 4000, 48
 EMBED, WIDTH, STRIDE, FILTERS, HIDDEN, HALF = 6, 8, 2, 32, 16, 192
-EPOCHS, BATCH, RATE, SEED = 6, 32, 4e-3, 11
+EPOCHS, MIN_STEPS, BATCH, RATE, SEED = 6, 600, 32, 4e-3, 11
 CUT = 0.3
 #: Half chunks that are embedded at once.
 HALVES_AT_ONCE = 256
@@ -132,6 +132,7 @@ class ByteNet:
 
     def fit(self, parts: list[np.ndarray], y: np.ndarray, epochs: int = EPOCHS, seed: int = SEED) -> ByteNet:
         g, m, s, t = np.random.default_rng(seed), {}, {}, 0
+        epochs = max(epochs, -(-MIN_STEPS * BATCH // len(y)))
         steps = epochs * -(-len(y) // BATCH)
         for _ in range(epochs):
             order = g.permutation(len(y))

@@ -12,7 +12,6 @@ Null and empty texts have no tokens. The special string of the vocabulary counts
 from __future__ import annotations
 
 import json
-from bisect import bisect_right
 from functools import lru_cache
 
 from pyspark.sql import DataFrame
@@ -161,12 +160,9 @@ class PrefixCounter:
         return out
 
     def fit(self, text: str | None, budget: int) -> int:
-        """Largest number of code points whose encoding has at most `budget` tokens, counted from the left without a gap."""
+        """Largest number of code points whose encoding has at most `budget` tokens; a longer prefix may have fewer tokens than a shorter one."""
         counts = self.prefix_counts(text)
-        top = [0]
-        for n in counts[1:]:
-            top.append(max(top[-1], n))
-        return bisect_right(top, budget) - 1
+        return max(i for i, n in enumerate(counts) if n <= max(budget, 0))
 
 
 @lru_cache(2)
@@ -225,4 +221,4 @@ def prefix_table(docs: DataFrame, name: str = "byte_bpe_50k.json", id_col: str =
 def count_by_budget(table: DataFrame, budgets: list[int]) -> DataFrame:
     """For each budget, how many code points of each text fit: answered from the stored table, without the vocabulary."""
     rows = table.select("doc_id", "counts", F.explode(F.array(*[F.lit(b) for b in budgets])).alias("budget"))
-    return rows.select("doc_id", "budget", F.expr("greatest(coalesce(array_position(transform(counts, x -> x > budget), true), size(counts) + 1) - 2, 0)").cast("long").alias("n_chars"))
+    return rows.select("doc_id", "budget", F.expr("array_max(transform(counts, (x, i) -> if(x <= budget, i, 0)))").cast("long").alias("n_chars"))
