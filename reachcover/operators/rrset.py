@@ -174,7 +174,8 @@ def sample(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str =
         return sample_relational(weighted, nodes, lo, hi, model, seed, coin, shards, roots_from)
     graph = csr or spark.sparkContext.broadcast(to_csr(weighted, nodes))
     live = LIVE[model, generator]
-    ids = spark.range(lo, hi, 1, shards or spark.sparkContext.defaultParallelism).toDF("rr") if roots_from is None else roots_from
+    drawn = roots_from is None
+    ids = spark.range(lo, hi, 1, shards or spark.sparkContext.defaultParallelism).toDF("rr") if drawn else roots_from
 
     def run(batches):
         g = graph.value
@@ -182,7 +183,7 @@ def sample(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str =
             rr = batch.column(0).to_numpy()
             for k in range(0, len(rr), BLOCK):
                 own = rr[k : k + BLOCK]
-                start = roots(seed, own, g.n, coin) if roots_from is None else np.searchsorted(g.nodes, batch.column(1).to_numpy()[k : k + BLOCK])
+                start = roots(seed, own, g.n, coin) if drawn else np.searchsorted(g.nodes, batch.column(1).to_numpy()[k : k + BLOCK])
                 got = walk(g, own, start, live, seed, coin)
                 yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, pa.int64()) for x in got.values()], names=list(got))
 

@@ -222,11 +222,12 @@ def community_degree(edges: DataFrame, nodes: DataFrame, k: int, rounds: int = 5
 
 def path_heuristic(weighted: DataFrame, k: int, length: int = 2, threshold: float = 0.001) -> DataFrame:
     """Influence of u as the sum over v of 1 - prod(1 - path product) over paths up to a length and down to a product."""
-    step = weighted.select(F.col("src").alias("a"), F.col("dst").alias("b"), "p").where(F.col("p") >= threshold)
-    paths = step.select(F.col("a").alias("u"), F.col("b").alias("v"), "p")
+    step = weighted.select(F.col("src").alias("a"), F.col("dst").alias("b"), F.col("p").alias("q")).where(F.col("q") >= threshold)
+    paths = step.select(F.col("a").alias("u"), F.col("b").alias("v"), F.col("q").alias("p"))
     every = paths
     for _ in range(length - 1):
-        paths = paths.join(step, paths.v == step.a).where("u <> b").select("u", F.col("b").alias("v"), (paths.p * step.p).alias("p")).where(F.col("p") >= threshold)
+        longer = paths.join(step, F.col("v") == F.col("a")).where("u <> b")
+        paths = longer.select("u", F.col("b").alias("v"), (F.col("p") * F.col("q")).alias("p")).where(F.col("p") >= threshold)
         every = every.unionByName(paths)
     pair = every.groupBy("u", "v").agg((1 - F.exp(F.sum(F.log1p(-F.least("p", F.lit(1 - 1e-12)))))).alias("inf"))
     return pair.groupBy(F.col("u").alias("node")).agg(F.round(F.sum("inf"), 6).alias("influence")).orderBy(F.desc("influence"), "node").limit(k)
