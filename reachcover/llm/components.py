@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textmap import keep
+from .textmap import ROWS_PER_PARTITION, keep
 
 MAX_ROUNDS = 60
 
@@ -17,12 +17,14 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     shorten geometrically. State goes through reliable checkpoints, nothing is collected but a count.
     """
     both = keep(edges.select(F.col(a).alias("x"), F.col(b).alias("y")).unionByName(edges.select(F.col(b).alias("x"), F.col(a).alias("y"))).where("x <> y").distinct())
-    labels = keep(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("node"), F.least("x", "m").alias("component")))
+    rows = both.count()
+    both = both.coalesce(rows // ROWS_PER_PARTITION + 1)
+    labels = keep(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("node"), F.least("x", "m").alias("component")), rows)
     for _ in range(MAX_ROUNDS):
         near = both.join(labels.select(F.col("node").alias("y"), F.col("component").alias("c")), "y").groupBy("x").agg(F.min("c").alias("c"))
         step = labels.join(near, labels.node == near.x).select("node", F.least("component", "c").alias("next"), F.col("component").alias("was"))
         far = labels.select(F.col("node").alias("j"), F.col("component").alias("jump"))
-        step = keep(step.join(far, step.next == far.j, "left").select("node", F.least("next", F.coalesce("jump", "next")).alias("component"), "was"))
+        step = keep(step.join(far, step.next == far.j, "left").select("node", F.least("next", F.coalesce("jump", "next")).alias("component"), "was"), rows)
         changed = step.where("component <> was").count()
         labels = step.select("node", "component")
         if not changed:

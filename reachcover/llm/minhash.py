@@ -5,9 +5,10 @@ RIGHT_ROWS. Every pair of a left and a right key is the key of one table, so LEF
 the minhashes that as many independent tables would. At similarity s a pair of sets is missed only if all its left or all its
 right keys differ: (1 - s**LEFT_ROWS)**LEFT + (1 - s**RIGHT_ROWS)**RIGHT, under 1e-4 at 0.8 and under 1e-6 at 0.87.
 
-Equal sets are one class from the start. Inside a bucket no pairs are listed: each member is held against one member, in
-every round another one, and members that are already linked to it leave the bucket; a last round confirms what
-is left between different components. Sizes and one bit of each minhash sort out pairs that cannot reach the threshold.
+Equal sets are one class from the start. Inside a bucket no pairs are listed: each member is held against the smallest id, then against a
+few others, and members that are already linked to those are not asked again. A last round takes the documents
+that still share a bucket with a plausible one of another component, and forms the pairs of them that can reach the threshold by
+the exact prefix and position bounds of set similarity joins. Sizes and four bits of each minhash sort out pairs that cannot reach the threshold.
 Shingle sets are made again from the texts of those documents only that confirmation asks for.
 
 A document without words or text has an empty set and is linked with nothing. Rows with the same id count as one
@@ -22,15 +23,15 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .idfilter import KeyBitmap
-from .textmap import id_text, keep, map_rows
+from .textmap import ROWS_PER_PARTITION, id_text, keep, map_rows, release
 from .wordhash import WordHashes, mix, shingles
 
 LEFT, LEFT_ROWS, RIGHT, RIGHT_ROWS = 10, 2, 14, 3
-#: Minhashes of which so many low bits must agree; at similarity 0.8 fewer agree for one pair in about ten million.
-MIN_AGREE = 43
+#: Of the minhashes, four bits of each, so many must agree; at similarity 0.8 fewer agree for one pair in about 50,000.
+MIN_AGREE = 37
 SHINGLE, SIMILARITY = 5, 80
-#: Rounds against single members before the last one.
-STAR_ROUNDS = 3
+#: Centres a bucket in each round before the last one, and the left and right keys whose buckets these rounds read.
+CENTRES, STAR_LEFT, STAR_RIGHT = (4, 16), 3, 3
 HASHES = LEFT * LEFT_ROWS + RIGHT * RIGHT_ROWS
 
 _g = np.random.default_rng(20240229)
@@ -56,7 +57,7 @@ def minhashes(sets: list[np.ndarray]) -> np.ndarray:
 
 
 def partial_keys(mh: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Left keys (sets x LEFT), right keys (sets x RIGHT), and the low bits of all minhashes as one number a set."""
+    """Left keys (sets x LEFT), right keys (sets x RIGHT), and four bits of each minhash, 16 minhashes to a number."""
 
     def fold(rows: np.ndarray, each: int) -> np.ndarray:
         out = np.zeros((len(rows) // each, rows.shape[1]), np.uint64)
@@ -64,9 +65,9 @@ def partial_keys(mh: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
             out = mix(out * np.uint64(3) + rows[j::each] + np.uint64(j + 1))
         return out.T
 
-    bits = np.zeros(mh.shape[1], np.uint64)
+    bits = np.zeros((mh.shape[1], -(-HASHES // 16)), np.uint64)
     for k in range(HASHES):
-        bits |= ((mh[k] >> np.uint64(17)) & np.uint64(1)) << np.uint64(k)
+        bits[:, k // 16] |= ((mh[k] >> np.uint64(17)) & np.uint64(15)) << np.uint64(k % 16 * 4)
     n = LEFT * LEFT_ROWS
     return fold(mh[:n], LEFT_ROWS), fold(mh[n:], RIGHT_ROWS), bits
 
@@ -81,10 +82,10 @@ def sketches(docs: DataFrame, size: int) -> DataFrame:
         def work(ids, texts):
             sets = [shingles(known.of(words(t)), size) for t in texts]
             full = [k for k, s in enumerate(sets) if len(s)]
-            out = {"doc_id": ids, "n_shingles": [len(s) for s in sets], "set_a": [0] * len(ids), "set_b": [0] * len(ids), "bits": [0] * len(ids), "left": [None] * len(ids), "right": [None] * len(ids)}
+            out = {"doc_id": ids, "n_shingles": [len(s) for s in sets], "set_a": [0] * len(ids), "set_b": [0] * len(ids), "bits": [None] * len(ids), "left": [None] * len(ids), "right": [None] * len(ids)}
             if full:
                 left, right, bits = partial_keys(minhashes([sets[k] for k in full]))
-                left, right, bits = left.view(np.int64) if left.flags.c_contiguous else np.ascontiguousarray(left).view(np.int64), np.ascontiguousarray(right).view(np.int64), bits.view(np.int64)
+                left, right, bits = left.view(np.int64) if left.flags.c_contiguous else np.ascontiguousarray(left).view(np.int64), np.ascontiguousarray(right).view(np.int64), np.ascontiguousarray(bits).view(np.int64)
                 for j, k in enumerate(full):
                     d = xxhash.xxh3_128_intdigest(sets[k].tobytes())
                     out["set_a"][k], out["set_b"][k] = (d >> 65), d & ((1 << 63) - 1)
@@ -93,7 +94,7 @@ def sketches(docs: DataFrame, size: int) -> DataFrame:
 
         return work
 
-    return map_rows(docs, make, "doc_id long, n_shingles long, set_a long, set_b long, bits long, left array<long>, right array<long>")
+    return map_rows(docs, make, "doc_id long, n_shingles long, set_a long, set_b long, bits array<long>, left array<long>, right array<long>")
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
@@ -103,11 +104,15 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
         known = WordHashes()
         return lambda ids, texts: {"doc_id": ids, "shingles": [shingles(known.of(words(t)), size).tobytes() for t in texts]}
 
-    return map_rows(KeyBitmap(wanted, "doc_id").only(docs, "doc_id"), make, "doc_id long, shingles binary")
+    return map_rows(docs, make, "doc_id long, shingles binary", only=(KeyBitmap(wanted, "doc_id"), "doc_id", True))
 
 
 def confirm(docs: DataFrame, pairs: DataFrame, size: int, similarity: int) -> DataFrame:
     """The pairs (a, b) whose full sets reach the similarity: 100 * intersection >= similarity * union."""
+    n = pairs.count()
+    if not n:
+        return pairs
+    pairs = pairs.coalesce(n // ROWS_PER_PARTITION + 1)
     ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
     sets = shingle_sets(docs, ids, size)
     both = pairs.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb")), "b").join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
@@ -133,7 +138,41 @@ def confirm(docs: DataFrame, pairs: DataFrame, size: int, similarity: int) -> Da
 
 def plausible(n1: Column, n2: Column, bits1: Column, bits2: Column, similarity: int) -> Column:
     """Size bound (exact) and agreement of minhash bits."""
-    return (F.least(n1, n2) * 100 >= F.greatest(n1, n2) * similarity) & (F.bit_count(bits1.bitwiseXOR(bits2)) <= HASHES - MIN_AGREE)
+    other = F.lit(0)
+    for k in range(-(-HASHES // 16)):
+        x = bits1[k].bitwiseXOR(bits2[k])
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 1))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 2))
+        other = other + F.bit_count(x.bitwiseAND(F.lit(0x1111111111111111)))
+    return (F.least(n1, n2) * 100 >= F.greatest(n1, n2) * similarity) & (other <= HASHES - MIN_AGREE)
+
+
+def prefix_pairs(docs: DataFrame, wanted: DataFrame, size: int, similarity: int) -> DataFrame:
+    """Pairs (a, b) of wanted(rep, c, n) in different components that can still reach the similarity.
+
+    Each set is put in one common order, rarest shingle first. Two sets that reach the similarity share a shingle among the
+    first few of both, and at the first one that they share enough of both must be left. Pairs that fail this cannot link,
+    whatever their number, and are never formed.
+    """
+
+    def make():
+        known = WordHashes()
+        return lambda ids, texts: {"doc_id": ids, "shingles": [shingles(known.of(words(t)), size).view(np.int64) for t in texts]}
+
+    sets = map_rows(docs, make, "doc_id long, shingles array<long>", only=(KeyBitmap(wanted.select(F.col("rep").alias("doc_id")), "doc_id"), "doc_id", True))
+    rows = keep(sets.join(wanted, sets.doc_id == wanted.rep).dropDuplicates(["rep"]).select("rep", "c", "n", F.explode("shingles").alias("s")))
+    common = rows.groupBy("s").agg(F.count("*").alias("df")).where("df > 1")
+    order = Window.partitionBy("rep").orderBy(F.coalesce("df", F.lit(1)), "s")
+    first = rows.join(common, "s", "left").withColumn("at", F.row_number().over(order))
+    as_long = F.col("n") - F.ceil(F.col("n") * similarity / 100) + 1
+    as_short = F.col("n") - F.ceil(F.col("n") * (2 * similarity) / (100 + similarity)) + 1
+    first = keep(first.where((F.col("at") <= as_long) & F.col("df").isNotNull()).withColumn("short", F.col("at") <= as_short))
+    x = first.where("short").select("s", F.col("rep").alias("x"), F.col("c").alias("cx"), F.col("n").alias("nx"), F.col("at").alias("ax"))
+    y = first.select("s", F.col("rep").alias("y"), F.col("c").alias("cy"), F.col("n").alias("ny"), F.col("at").alias("ay"))
+    smaller = (F.col("nx") < F.col("ny")) | ((F.col("nx") == F.col("ny")) & (F.col("x") < F.col("y")))
+    enough = (1 + F.least(F.col("nx") - F.col("ax"), F.col("ny") - F.col("ay"))) * (100 + similarity) >= similarity * (F.col("nx") + F.col("ny"))
+    pairs = x.join(y, "s").where(smaller & (F.col("cx") != F.col("cy")) & (F.col("nx") * 100 >= F.col("ny") * similarity) & enough)
+    return pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
 def link(docs: DataFrame, size: int = SHINGLE, similarity: int = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -143,11 +182,12 @@ def link(docs: DataFrame, size: int = SHINGLE, similarity: int = SIMILARITY, id_
     first = all_rows.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("class_id"))
     reps = keep(all_rows.join(first, ["set_a", "set_b"]).where("doc_id = class_id").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bits", "left", "right"))
 
-    keys = reps.select("rep", F.posexplode("left").alias("i", "l"), "right").select("rep", "i", "l", F.posexplode("right").alias("j", "r")).select(F.xxhash64("i", "l", "j", "r").alias("key"), "rep")
+    keys = reps.select("rep", F.posexplode("left").alias("i", "l"), "right").select("rep", "i", "l", F.posexplode("right").alias("j", "r")).select(F.xxhash64("i", "l", "j", "r").alias("key"), "rep", ((F.col("i") < STAR_LEFT) & (F.col("j") < STAR_RIGHT)).alias("star"))
     w = Window.partitionBy("key").orderBy("rep")
-    shared = keys.select("key", "rep", F.first("rep").over(w).alias("head"), F.lead("rep").over(w).alias("next")).where("head <> rep or next is not null")
-    shared = keep(shared.select("key", "rep", "head"))
+    shared = keys.select("key", "rep", "star", F.first("rep").over(w).alias("head"), F.lead("rep").over(w).alias("next")).where("head <> rep or next is not null")
+    shared = keep(shared.select("key", "rep", "star", "head"))
     facts = reps.select("rep", "n", "bits")
+    release(docs.sparkSession)
 
     def checked(pairs: DataFrame) -> DataFrame:
         """pairs(a, b): those that sizes and bits allow."""
@@ -158,11 +198,14 @@ def link(docs: DataFrame, size: int = SHINGLE, similarity: int = SIMILARITY, id_
     tried = keep(checked(star))
     edges = keep(confirm(texts, tried, size, similarity))
     labels = components(edges)
-    labelled = lambda: shared.select("key", "rep").join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("c")).join(facts, "rep")
-    for round_ in range(1, STAR_ROUNDS):
-        here = labelled()
-        centre = F.min_by(F.struct("rep", "c", "n", "bits"), F.xxhash64(F.lit(round_), "key", "rep"))
-        heads = here.groupBy("key").agg(centre.alias("h"), F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 <> c1").select("key", "h")
+    labelled = lambda rows: rows.select("key", "rep").join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("c")).join(facts, "rep")
+    for round_, centres in enumerate(CENTRES):
+        here = labelled(shared.where("star"))
+        mixed = here.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 <> c1").select("key")
+        here = keep(here.join(mixed, "key"))
+        # the same few documents are centres wherever they occur, so pairs of different buckets coincide
+        order = Window.partitionBy("key").orderBy(F.xxhash64(F.lit(round_), "rep"))
+        heads = here.withColumn("k", F.row_number().over(order)).where(F.col("k") <= centres).select("key", F.struct("rep", "c", "n", "bits").alias("h"))
         pairs = here.join(heads, "key").where((F.col("c") != F.col("h.c")) & plausible(F.col("n"), F.col("h.n"), F.col("bits"), F.col("h.bits"), similarity))
         new = keep(pairs.select(F.least("rep", "h.rep").alias("a"), F.greatest("rep", "h.rep").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
         tried = tried.unionByName(new)
@@ -171,13 +214,15 @@ def link(docs: DataFrame, size: int = SHINGLE, similarity: int = SIMILARITY, id_
             break
         edges = edges.unionByName(more)
         labels = components(edges)
-    # what is left: members of one bucket in different components
-    here = labelled()
-    open_ = here.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 <> c1").select("key")
-    here = keep(here.join(open_, "key"))
-    other = here.select("key", F.col("rep").alias("rep2"), F.col("c").alias("c2"), F.col("n").alias("n2"), F.col("bits").alias("bits2"))
-    rest = here.join(other, "key").where((F.col("rep") < F.col("rep2")) & (F.col("c") != F.col("c2")) & plausible(F.col("n"), F.col("n2"), F.col("bits"), F.col("bits2"), similarity))
-    rest = keep(rest.select(F.col("rep").alias("a"), F.col("rep2").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
+        release(docs.sparkSession)
+    # what is left: documents that share a bucket with a plausible one of another component, each named once
+    here = labelled(shared)
+    mixed = here.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 <> c1").select("key")
+    here = here.join(mixed, "key")
+    other = here.select(F.col("key").alias("key2"), F.col("c").alias("c2"), F.col("n").alias("n2"), F.col("bits").alias("bits2"))
+    open_ = here.join(other, (F.col("key") == F.col("key2")) & (F.col("c") != F.col("c2")) & plausible(F.col("n"), F.col("n2"), F.col("bits"), F.col("bits2"), similarity), "left_semi")
+    rest = keep(prefix_pairs(texts, keep(open_.select("rep", "c", "n").distinct()), size, similarity).join(tried, ["a", "b"], "left_anti"))
+    release(docs.sparkSession)
     more = keep(confirm(texts, rest, size, similarity))
     if not more.isEmpty():
         labels = components(edges.unionByName(more))

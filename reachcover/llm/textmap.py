@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -75,12 +76,27 @@ def id_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
-def keep(df: DataFrame) -> DataFrame:
-    """Cut lineage with a reliable checkpoint in the shared folder that the session names; own folder only if it is unset."""
+#: Rows that a partition of a small intermediate table should hold at least.
+ROWS_PER_PARTITION = 50_000
+
+
+def keep(df: DataFrame, rows: int | None = None) -> DataFrame:
+    """Cut lineage with a reliable checkpoint in the shared folder that the session names; own folder only if it is unset.
+
+    `rows`: an upper bound of the rows where one is known; the table gets as many partitions as that needs and no more.
+    """
     ensure_checkpoint_dir(df.sparkSession)
+    if rows is not None:
+        df = df.coalesce(rows // ROWS_PER_PARTITION + 1)
     return df.checkpoint(eager=True)
 
 
+def release(spark) -> None:
+    """Let Spark's cleaner drop the shuffle files behind checkpoints; it learns of them from the collectors of both sides."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def ensure_checkpoint_dir(spark) -> None:
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
