@@ -13,18 +13,20 @@ One row per input row; rows with a null id are scored too.
 from __future__ import annotations
 
 import re
+from array import array
+from zlib import crc32
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textmap import id_text, map_rows
+from .textmap import id_text, map_rows, slices, small_batches
 
-MAX_POSITIVE, MAX_NEGATIVE = 2000, 3000
+MAX_POSITIVE, MAX_NEGATIVE = 1600, 2400
 LANGUAGES, FOLDS, THRESHOLD = 6, 3, 0.5
-#: Features that a model may keep, and the likelihood ratio statistic that a feature needs.
-MAX_FEATURES, MIN_GAIN = 1024, 18.0
-CACHE_WORDS = 500_000
+#: Features that a model may keep, and the likelihood ratio statistic and number of toxic texts that a feature needs.
+MAX_FEATURES, MIN_GAIN, MIN_ROWS = 1024, 18.0, 4
+CACHE_WORDS = 150_000
 
 words = re.compile(r"\w+").findall
 
@@ -69,13 +71,25 @@ class Chain:
         self.names, self.weights, self.passes, self.bias = names, {}, [[] for _ in names], [-20.0] * len(names)
 
     def fit(self, bags: list[set[str]], targets: np.ndarray, folds: np.ndarray) -> Chain:
+        # a feature that fewer than MIN_ROWS toxic texts have cannot pass the test below; such ones are counted by number only
+        seen = array("I")
+        for bag, t in zip(bags, targets.any(1)):
+            if t:
+                seen.extend({crc32(f.encode()) for w in bag for f in features(w)})
+        number, often = np.unique(np.frombuffer(seen, np.uint32), return_counts=True)
+        number = set(number[often >= MIN_ROWS].tolist())
         index: dict[str, int] = {}
-        rows, cols = [], []
+        for bag, t in zip(bags, targets.any(1)):
+            if t:
+                for f in (f for w in bag for f in features(w)):
+                    if f not in index and crc32(f.encode()) in number:
+                        index[f] = 0
+        index = {f: k for k, f in enumerate(sorted(index))}
+        rows, cols = array("q"), array("q")
         for r, bag in enumerate(bags):
-            for w in bag:
-                for f in features(w):
-                    rows.append(r)
-                    cols.append(index.setdefault(f, len(index)))
+            own = [index[f] for w in bag for f in features(w) if f in index]
+            rows.extend([r] * len(own))
+            cols.extend(own)
         key, vals = np.unique(np.array(rows, np.int64) * max(1, len(index)) + np.array(cols, np.int64), return_counts=True)
         rows, cols = np.divmod(key, max(1, len(index)))
         names, before = list(index), np.zeros((len(bags), 0))
@@ -207,7 +221,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD,
 
     def run(batches):
         scorer = _scorer(shared.value)
-        for b in batches:
+        for b in (part for whole in batches for part in slices(whole, at)):
             yield b.filter(pa.array(scorer(b.column(at).to_pylist())[:, -1] < threshold, type=pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return small_batches(docs).mapInArrow(run, docs.schema)
