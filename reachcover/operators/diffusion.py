@@ -21,16 +21,17 @@ def simulate(weighted: DataFrame, seeds: DataFrame, trials: int, model: str = "i
     """
     spark = weighted.sparkSession
     active = settle(spark.range(trials).select(F.col("id").alias("trial")).crossJoin(F.broadcast(seeds.select("node").distinct())).withColumn("slot", F.lit(0)))
-    front = active
+    front, weight = active, None
     graph = weighted.select("src", "dst", "p48")
     for slot in range(1, max_slots):
         if model == "ic":
             tried = front.join(graph, front.node == graph.src).where(coin48("fic", seed, F.col("trial"), F.col("src"), F.col("dst"), backend=backend) < F.col("p48"))
             reached = tried.select("trial", F.col("dst").alias("node")).distinct()
         else:
-            touched = front.join(graph, front.node == graph.src).select("trial", "dst").distinct()
-            weight = touched.join(graph, "dst").join(active.select("trial", F.col("node").alias("src")), ["trial", "src"]).groupBy("trial", "dst").agg(F.sum("p48").alias("sum48"))
-            reached = weight.where(F.col("sum48") > coin48("flt", seed, F.col("trial"), F.col("dst"), backend=backend)).select("trial", F.col("dst").alias("node"))
+            # weight that came in since the last slot is added to what each inactive node had
+            fresh = front.join(graph, front.node == graph.src).groupBy("trial", F.col("dst").alias("node")).agg(F.sum("p48").alias("sum48"))
+            weight = settle(fresh if weight is None else weight.unionByName(fresh).groupBy("trial", "node").agg(F.sum("sum48").alias("sum48")))
+            reached = weight.where(F.col("sum48") > coin48("flt", seed, F.col("trial"), F.col("node"), backend=backend)).select("trial", "node")
         front = settle(reached.join(active, ["trial", "node"], "left_anti").withColumn("slot", F.lit(slot)))
         if front.isEmpty():
             return active

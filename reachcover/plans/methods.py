@@ -194,7 +194,7 @@ _fwd = f"WITH RECURSIVE e AS MATERIALIZED ({O.weighted('W2')}), t AS (SELECT ran
 _trace = lambda s, d, m="ic": diffusion.simulate(_weighted(s, d, "W2", m)[0], s.createDataFrame([(12,), (2,), (114,)], "node long"), 20, m)
 add("forward_ic", f"{_fwd} SELECT trial, node FROM t")(lambda s, d: _trace(s, d).select("trial", "node"))
 add("forward_spread", f"{_fwd} SELECT count(DISTINCT trial) trials, round(count(*) / count(DISTINCT trial), 6) spread FROM t")(lambda s, d: diffusion.estimate_spread_distributed(_trace(s, d), 4).select("trials", F.round("spread", 6).alias("spread")))
-add("forward_lt")(lambda s, d: _trace(s, d, "lt"))
+add("forward_lt")(lambda s, d: diffusion.simulate(_weighted(s, d, "W6", "lt")[0], s.createDataFrame([(1,), (2,)], "node long"), 10, "lt"))
 add("cascade_curve")(lambda s, d: diffusion.cascade_curve(_trace(s, d)))
 add("exact_spread_f1", "SELECT * FROM (VALUES ('ic', 1, 3.664), ('ic', 2, 1.3), ('ic', 3, 1.2), ('ic', 4, 1.0), ('lt', 1, 3.9), ('lt', 2, 1.3), ('lt', 3, 1.2), ('lt', 4, 1.0)) t(model, node, spread)".replace("model, node, spread)", "model, node, spread)").replace("SELECT *", "SELECT model, node::INTEGER node, spread::DOUBLE spread"))(lambda s, d: s.createDataFrame([(m, v, round(diffusion.exact_spread(workloads.example_graph(s), [v], m), 9)) for m in ("ic", "lt") for v in (1, 2, 3, 4)], "model string, node int, spread double"))
 add("exact_rr_f1", "SELECT * FROM (VALUES (0.14::DOUBLE, 'ic'), (0.2::DOUBLE, 'lt')) t(prob, model)")(lambda s, d: diffusion.exact_rr(workloads.example_graph(s), 4, "ic").where("nodes = array(1L, 3L, 4L)").select(F.round("prob", 9).alias("prob"), F.lit("ic").alias("model")).unionByName(diffusion.exact_rr(workloads.example_graph(s), 4, "lt").where("nodes = array(1L, 3L, 4L)").select(F.round("prob", 9).alias("prob"), F.lit("lt").alias("model"))))

@@ -161,7 +161,7 @@ add("approx_distinct_elems")(lambda s, d: graphs.incidence(s, d, "custpart").gro
 both("cube_rr_stats", "SELECT event_type, (user_id % 4)::BIGINT shard, grouping(event_type)::INTEGER g, count(*) n FROM events GROUP BY CUBE (event_type, user_id % 4)", "SELECT event_type, user_id % 4 shard, int(grouping(event_type)) g, count(*) n FROM events GROUP BY CUBE (event_type, user_id % 4)")
 both("rollup_orders_region", "SELECT r_name, n_name, count(*) n FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
 both("gsets_events", "SELECT event_type, user_id, count(*) n FROM events GROUP BY GROUPING SETS ((event_type), (user_id), ())")
-add("pivot_event_type", "SELECT user_id, count(CASE WHEN event_type = 'click' THEN 1 END) click, count(CASE WHEN event_type = 'purchase' THEN 1 END) purchase FROM events GROUP BY user_id")(lambda s, d: table(s, d, "events").groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count("*")).select("user_id", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("purchase", F.lit(0)).alias("purchase")))
+add("pivot_event_type", "SELECT user_id, count(CASE WHEN event_type = 'click' THEN 1 END) click, count(CASE WHEN event_type = 'purchase' THEN 1 END) purchase FROM events GROUP BY user_id")(lambda s, d: table(s, d, "events").groupBy("user_id").pivot("event_type", ["click", "purchase"]).agg(F.count(F.lit(1))).select("user_id", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("purchase", F.lit(0)).alias("purchase")))
 add("unpivot_degrees", f"SELECT dst node, 'indeg' kind, count(*) d FROM ({O.W['W2']}) GROUP BY dst UNION ALL SELECT src, 'outdeg', count(*) FROM ({O.W['W2']}) GROUP BY src")(lambda s, d: graphs.degrees(graphs.graph(s, d, "W2")).unpivot("node", ["indeg", "outdeg"], "kind", "d").where("d > 0"))
 
 # windows
@@ -192,11 +192,11 @@ add("str_links", f"SELECT set_id, elem_id FROM ({O.INCIDENCE['pagelink']})")(lam
 add("hash_coin48", f"SELECT c_custkey node, {O.coin(chr(39) + 'ic' + chr(39), chr(39) + '42' + chr(39), 'c_custkey', '7')} coin FROM customer")(lambda s, d: table(s, d, "customer").select(F.col("c_custkey").alias("node"), coin48("ic", 42, F.col("c_custkey"), F.lit(7)).alias("coin")))
 add("hash_root60", f"SELECT c_custkey rr, {O.root('c_custkey', '1500')} idx FROM customer")(lambda s, d: table(s, d, "customer").select(F.col("c_custkey").alias("rr"), root_index(42, F.col("c_custkey"), 1500).alias("idx")))
 both("date_buckets", "SELECT strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') mon, count(*) n FROM orders GROUP BY 1", "SELECT date_format(date_trunc('month', o_orderdate), 'yyyy-MM-dd') mon, count(*) n FROM orders GROUP BY 1")
-both("date_diff_orders", "SELECT l_orderkey, l_linenumber, date_diff('day', o_orderdate::DATE, l_shipdate::DATE) days FROM lineitem JOIN orders ON l_orderkey = o_orderkey", "SELECT l_orderkey, l_linenumber, cast(datediff(l_shipdate, o_orderdate) AS bigint) days FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
+both("date_diff_orders", "SELECT l_orderkey, l_linenumber, date_diff('day', o_orderdate::DATE, l_shipdate::DATE) AS n_days FROM lineitem JOIN orders ON l_orderkey = o_orderkey", "SELECT l_orderkey, l_linenumber, cast(datediff(l_shipdate, o_orderdate) AS bigint) n_days FROM lineitem JOIN orders ON l_orderkey = o_orderkey")
 both("math_bounds", "SELECT c_custkey, round(ln(c_custkey + 1), 9) a, round(exp(-c_custkey / 500.0), 9) b, round(sqrt(c_custkey), 9) c, floor(c_acctbal)::BIGINT f, greatest(c_custkey, 100) g FROM customer")
 _ad = f"SELECT src, list(dst ORDER BY dst) n FROM ({O.W['W2']}) GROUP BY src"
 add("array_rr_ops", f"SELECT src, len(n)::INTEGER len, list_contains(n, 5) has5, len(list_intersect(n, [1, 2, 3, 4, 5]))::INTEGER common FROM ({_ad})")(lambda s, d: graphs.adjacency(graphs.graph(s, d, "W2")).select(F.col("node").alias("src"), F.size("neighbours").alias("len"), F.array_contains("neighbours", 5).alias("has5"), F.size(F.array_intersect("neighbours", F.array(*[F.lit(x).cast("long") for x in range(1, 6)]))).alias("common")))
-add("array_hof", f"SELECT src, list_sum(list_transform(n, x -> x * 2))::BIGINT total, len(list_filter(n, x -> x % 2 = 0))::INTEGER even FROM ({_ad})")(lambda s, d: graphs.adjacency(graphs.graph(s, d, "W2")).select(F.col("node").alias("src"), F.aggregate(F.transform("neighbours", lambda x: x * 2), F.lit(0).cast("long"), lambda a, x: a + x).alias("total"), F.size(F.filter("neighbours", lambda x: x % 2 == 0)).alias("even")))
+add("array_hof", f"SELECT src, list_sum(list_transform(n, lambda x: x * 2))::BIGINT total, len(list_filter(n, lambda x: x % 2 = 0))::INTEGER even FROM ({_ad})")(lambda s, d: graphs.adjacency(graphs.graph(s, d, "W2")).select(F.col("node").alias("src"), F.aggregate(F.transform("neighbours", lambda x: x * 2), F.lit(0).cast("long"), lambda a, x: a + x).alias("total"), F.size(F.filter("neighbours", lambda x: x % 2 == 0)).alias("even")))
 add("map_decrements", f"SELECT set_id % 5 shard, count(DISTINCT set_id) n, count(*) total FROM ({_cp}) GROUP BY 1")(lambda s, d: _maps(s, d))
 
 
