@@ -22,6 +22,12 @@ from .weights import MODELS
 SCHEMA = "rr long, root long, nodes array<long>, width long, touched long"
 #: RR sets that a task walks at once under plan `local`.
 BLOCK = 4096
+#: Cells (RR sets of a block x nodes) that a task marks in a map of one byte each; beyond, visited nodes are kept sorted.
+MAP_CELLS = 1 << 26
+
+
+def block_size(n: int) -> int:
+    return min(BLOCK, MAP_CELLS // max(1, n)) if 256 * n <= MAP_CELLS else BLOCK
 
 
 @dataclass
@@ -139,8 +145,11 @@ def walk(g: Csr, rr: np.ndarray, root: np.ndarray, live, seed: int, backend: str
     """All levels for a block of RR sets; root holds node indices."""
     n = max(1, g.n)
     block = np.arange(len(rr))
-    seen = block * n + root
-    front, touched = seen, np.zeros(len(rr), np.int64)
+    seen = front = block * n + root
+    touched = np.zeros(len(rr), np.int64)
+    marks = np.zeros(len(rr) * n, bool) if len(rr) * n <= MAP_CELLS else None
+    if marks is not None:
+        marks[seen] = True
     while len(front):
         b, v = np.divmod(front, n)
         row, at, _ = live(g, rr[b], v, seed, backend)
@@ -149,9 +158,15 @@ def walk(g: Csr, rr: np.ndarray, root: np.ndarray, live, seed: int, backend: str
         else:
             np.add.at(touched, b[row], 1)
         fresh = np.unique(b[row] * n + g.src[at])
-        place = np.searchsorted(seen, fresh)
-        front = fresh[(place >= len(seen)) | (seen[np.minimum(place, len(seen) - 1)] != fresh)]
-        seen = np.union1d(seen, front)
+        if marks is not None:
+            front = fresh[~marks[fresh]]
+            marks[front] = True
+        else:
+            place = np.searchsorted(seen, fresh)
+            front = fresh[(place >= len(seen)) | (seen[np.minimum(place, len(seen) - 1)] != fresh)]
+            seen = np.union1d(seen, front)
+    if marks is not None:
+        seen = np.flatnonzero(marks)
     b, v = np.divmod(seen, n)
     sizes = np.bincount(b, minlength=len(rr))
     width = np.bincount(b, weights=g.ptr[v + 1] - g.ptr[v], minlength=len(rr)).astype(np.int64)
@@ -179,11 +194,12 @@ def sample(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str =
 
     def run(batches):
         g = graph.value
+        size = block_size(g.n)
         for batch in batches:
             rr = batch.column(0).to_numpy()
-            for k in range(0, len(rr), BLOCK):
-                own = rr[k : k + BLOCK]
-                start = roots(seed, own, g.n, coin) if drawn else np.searchsorted(g.nodes, batch.column(1).to_numpy()[k : k + BLOCK])
+            for k in range(0, len(rr), size):
+                own = rr[k : k + size]
+                start = roots(seed, own, g.n, coin) if drawn else np.searchsorted(g.nodes, batch.column(1).to_numpy()[k : k + size])
                 got = walk(g, own, start, live, seed, coin)
                 yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, pa.int64()) for x in got.values()], names=list(got))
 
