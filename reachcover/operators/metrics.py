@@ -55,8 +55,9 @@ class RunTimer:
 
 def shuffle_bytes(spark: SparkSession, since: int = 0) -> int:
     """Shuffle bytes written by stages from `since` on, from the status store."""
-    store = spark.sparkContext._jsc.sc().statusStore()
-    stages = store.stageList(None)
+    sc = spark.sparkContext
+    empty, none = sc._jvm.java.util.ArrayList, sc._gateway.new_array(sc._jvm.double, 0)
+    stages = sc._jsc.sc().statusStore().stageList(empty(), False, False, none, empty())
     return sum(int(stages.apply(i).shuffleWriteBytes()) for i in range(stages.size()) if stages.apply(i).stageId() >= since)
 
 
