@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, embedding, minhash, mixing, pii, quality, sharding, substrings, tokens, toxicity
+from . import decontam, embedding, minhash, mixing, oracles, pii, quality, sharding, substrings, tokens, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -26,7 +26,7 @@ def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return minhash.link(table(spark, sf_dir, "documents"), size=2)
+    return minhash.link(table(spark, sf_dir, "documents"), size=2).drop("class_id")
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -59,4 +59,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The others are trained, hashed or tokenised; tests hold them against plain versions."""
+    return {"op2_embedding_dedup": oracles.OP2, "op4_minhash_dedup": oracles.OP4, "op9_substring_dedup": oracles.OP9}
