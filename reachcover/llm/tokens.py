@@ -21,9 +21,9 @@ from .textmap import id_text, map_rows, small_batches
 
 #: Fixed values of the public vocabulary: its pre-tokeniser pattern and special strings are read from the tokenizer package and file.
 LIMIT = 1024
-#: Pieces whose counts a worker keeps; then it starts afresh.
+#: Pieces whose counts a worker keeps in each of two generations; what the older one has not lent by then is forgotten.
 CACHE_PIECES = 300_000
-#: Pieces of more bytes are not cached.
+#: Pieces of more letters are not cached.
 CACHE_BYTES = 64
 
 
@@ -59,6 +59,7 @@ class PrefixCounter:
         self.spans = regex.compile(pattern).finditer
         self.cut = regex.compile("(" + "|".join(regex.escape(s) for s in self.specials) + ")").split if self.specials else None
         self.counts: dict[str, int] = {}
+        self.older: dict[str, int] = {}
         self.fits = lru_cache(1 << 18)(self._fits)
 
     def _fits(self, u: bytes, t: bytes) -> bool:
@@ -96,11 +97,13 @@ class PrefixCounter:
     def piece(self, p: str) -> int:
         n = self.counts.get(p)
         if n is None:
-            raw = p.encode()
-            n = 1 if raw in self.ids else self.table(raw)[-1]
-            if len(raw) <= CACHE_BYTES:
+            n = self.older.get(p)
+            if n is None:
+                raw = p.encode()
+                n = 1 if raw in self.ids else self.table(raw)[-1]
+            if len(p) <= CACHE_BYTES:
                 if len(self.counts) >= CACHE_PIECES:
-                    self.counts.clear()
+                    self.older, self.counts = self.counts, {}
                 self.counts[p] = n
         return n
 
