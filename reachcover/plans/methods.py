@@ -226,12 +226,12 @@ add("x_worked_examples")(workloads.worked_examples)
 _sizes = lambda g: f"SELECT '{g}' graph, 1500::BIGINT rr_sets, sum(c)::BIGINT total_size FROM (WITH RECURSIVE {O.samples(g, 'ic', THETA)} SELECT rr, count(*) c FROM r GROUP BY rr)"
 add("x_rr_sizes", " UNION ALL ".join(_sizes(g) for g in ("W1", "W2", "W3")))(lambda s, d: workloads.rr_sizes(s, d).select("graph", "rr_sets", "total_size"))
 _few = ["graph", "model", "shards", "k", "epsilon", "algorithm", "rr_sets", "total_size", "coverage", "spread", "rounds"]
-add("x_im_ic_scaling")(lambda s, d: workloads.im_ic_scaling(s, d, shards=(2,)).select(_few))
-add("x_im_ic_cores")(lambda s, d: workloads.im_ic_cores(s, d, shards=(4,)).select(_few))
-add("x_im_subset_cores")(lambda s, d: workloads.im_subset_cores(s, d, shards=(4,)).select(_few))
-add("x_im_lt_scaling")(lambda s, d: workloads.im_lt_scaling(s, d, shards=(4,)).select(_few))
-add("x_cover_scaling")(lambda s, d: workloads.cover_scaling(s, d, names=("near_W2",), k=5).select("graph", "k", "algorithm", "coverage"))
-add("x_cover_ratio")(lambda s, d: workloads.cover_ratio(s, d, names=("near_W2",), k=5, parts=(1, 4)).select("graph", "shards", "k", "epsilon", "coverage", "ratio"))
-add("x_defaults_sweep")(lambda s, d: workloads.defaults_sweep(s, d, ks=(5,), epsilons=(0.5,)).select(_few))
+add("x_im_ic_scaling")(lambda s, d: workloads.im_ic_scaling(s, d).select(_few))
+add("x_im_ic_cores")(lambda s, d: workloads.im_ic_cores(s, d).select(_few))
+add("x_im_subset_cores")(lambda s, d: workloads.im_subset_cores(s, d).select(_few))
+add("x_im_lt_scaling")(lambda s, d: workloads.im_lt_scaling(s, d).select(_few))
+add("x_cover_scaling")(lambda s, d: workloads.cover_scaling(s, d).select("graph", "k", "algorithm", "coverage"))
+add("x_cover_ratio")(lambda s, d: workloads.cover_ratio(s, d).select("graph", "shards", "k", "epsilon", "coverage", "ratio"))
+add("x_defaults_sweep")(lambda s, d: workloads.defaults_sweep(s, d).select(_few))
 add("x_speedup", "SELECT cores, round(8.0 / seconds, 4) speedup, round(8.0 / seconds / cores, 4) efficiency FROM (VALUES (1, 8.0), (2, 4.4), (4, 2.5)) t(cores, seconds)")(lambda s, d: metrics.speedup(s.createDataFrame([("r", 1, 8.0), ("r", 2, 4.4), ("r", 4, 2.5)], "run string, cores int, seconds double")).select("cores", "speedup", "efficiency"))
 add("x_comm")(lambda s, d: s.createDataFrame(metrics.comm(C.ed_greedy(settle(_rr(s, d, "W2")), 5), 150, 4)))

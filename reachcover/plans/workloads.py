@@ -60,7 +60,7 @@ def im_run(spark: SparkSession, sf_dir: str, name: str, p: ImParams, algorithm:
     return {"graph": name, "model": p.model, "shards": p.shards or spark.sparkContext.defaultParallelism, "k": p.k, "epsilon": p.epsilon, "algorithm": algorithm + ("+subset" if p.generator == "subset" else ""), "rr_sets": r.theta, "total_size": s.s, "edges_examined": s.w, "coins": s.t, "seconds_total": total, "seconds_generate": r.seconds["generate"], "seconds_compute": r.seconds["select"], "seconds_communicate": max(0.0, total - sum(r.seconds.values())), "tuples": tuples, "bytes": 16 * tuples, "rounds": len(r.trace), "coverage": r.seeds.covered, "spread": r.spread, "ratio": r.seeds.covered / max(1, r.theta)}
 
 
-def im_scaling(spark: SparkSession, sf_dir: str, names: tuple = ("W2",), model: str = "ic", generator: str = "bfs", shards: tuple = (1, 2, 4), k: int = 5, epsilon: float = 0.5) -> DataFrame:
+def im_scaling(spark: SparkSession, sf_dir: str, names: tuple = ("W1", "W2", "W3"), model: str = "ic", generator: str = "bfs", shards: tuple = (1, 2, 4), k: int = 50, epsilon: float = 0.5) -> DataFrame:
     rows = []
     for name in names:
         ready = weighted_graph(spark, sf_dir, name, model)
@@ -74,7 +74,7 @@ def im_ic_scaling(spark, sf_dir, **o) -> DataFrame:
     return im_scaling(spark, sf_dir, **o)
 
 
-def im_ic_cores(spark, sf_dir, shards=(1, 4, 16, 64), **o) -> DataFrame:
+def im_ic_cores(spark, sf_dir, shards=(1, 2, 4, 8, 16, 64), **o) -> DataFrame:
     return im_scaling(spark, sf_dir, shards=shards, **o)
 
 
@@ -86,15 +86,15 @@ def im_lt_scaling(spark, sf_dir, shards=(1, 4), **o) -> DataFrame:
     return im_scaling(spark, sf_dir, model="lt", shards=shards, **o)
 
 
-def cover_scaling(spark: SparkSession, sf_dir: str, names: tuple = ("near_W1", "custpart"), k: int = 50, shards: int = 4) -> DataFrame:
+def cover_scaling(spark: SparkSession, sf_dir: str, names: tuple = ("near_W1", "near_W2", "near_W3", "custpart", "suppcust", "doctoken", "pagelink", "userkind"), k: int = 50, shards: int = 4) -> DataFrame:
     """Seconds and coverage of the element-distributed greedy (both strategies), the core-set greedy and the sequential one."""
     rows = []
     for name in names:
         member = settle(graphs.incidence(spark, sf_dir, name))
-        for algorithm, run in {"block": lambda: C.ed_greedy(member, k), "step": lambda: C.ed_greedy(member, min(k, 10), "step"), "two_round": lambda: coresets.two_round(member, k, shards), "sequential": lambda: C.seq_greedy(member, k)}.items():
+        for algorithm, run in {"block": lambda: C.ed_greedy(member, k), "step": lambda: C.ed_greedy(member, k, "step"), "two_round": lambda: coresets.two_round(member, k, shards), "sequential": lambda: C.seq_greedy(member, k)}.items():
             t = time.time()
             got = run()
-            rows.append({"graph": name, "shards": shards, "k": k if algorithm != "step" else min(k, 10), "algorithm": algorithm, "seconds_total": time.time() - t, "rounds": len(got.rounds), "coverage": got.covered, "tuples": sum(r["tuples"] for r in got.rounds)})
+            rows.append({"graph": name, "shards": shards, "k": k, "algorithm": algorithm, "seconds_total": time.time() - t, "rounds": len(got.rounds), "coverage": got.covered, "tuples": sum(r["tuples"] for r in got.rounds)})
     return frame(spark, rows)
 
 
@@ -111,7 +111,7 @@ def cover_ratio(spark: SparkSession, sf_dir: str, names: tuple = ("near_W1", "ne
     return frame(spark, rows)
 
 
-def defaults_sweep(spark: SparkSession, sf_dir: str, name: str = "W2", ks: tuple = (5, 10), epsilons: tuple = (0.5, 0.3), times: int = 1) -> DataFrame:
+def defaults_sweep(spark: SparkSession, sf_dir: str, name: str = "W2", ks: tuple = (5, 10, 50), epsilons: tuple = (0.5, 0.3), times: int = 10) -> DataFrame:
     """The maximiser over k and epsilon, averaged over seeds."""
     ready, rows = weighted_graph(spark, sf_dir, name), []
     for k in ks:
