@@ -42,6 +42,10 @@ def _rr(s, d, g, model="ic", theta=THETA, **o):
     return rrset.sample(w, nodes, 0, theta, model, **o)
 
 
+def _population(s, d, g):
+    return graphs.nodes_of(s, d, g).count()
+
+
 def _member(s, d, name):
     return settle(graphs.incidence(s, d, name))
 
@@ -86,7 +90,7 @@ add("rr_extend", _rows("W2", "ic", 900))(lambda s, d: _extended(s, d))
 add("rr_arrays_rows", f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)} SELECT rr, count(*)::INTEGER n, min(node) a, max(node) b FROM r GROUP BY rr")(lambda s, d: rrset.to_arrays(rrset.to_rows(_rr(s, d, "W2"))).select("rr", F.size("nodes").alias("n"), F.element_at("nodes", 1).alias("a"), F.element_at("nodes", -1).alias("b")))
 add("rr_subset_w2")(lambda s, d: metrics.rr_stats(_rr(s, d, "W2", generator="subset")))
 add("rr_xx64_w1")(lambda s, d: metrics.rr_stats(_rr(s, d, "W1", coin="xx64")))
-add("estimate_spread_rr", f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)} SELECT {THETA}::BIGINT theta, count(DISTINCT rr) covered, round(150 * count(DISTINCT rr) / {THETA}, 6) spread FROM r WHERE node IN (106, 12, 84)")(lambda s, d: rrset.estimate_spread(_rr(s, d, "W2"), [106, 12, 84], 150).select("theta", "covered", F.round("spread", 6).alias("spread")))
+add("estimate_spread_rr", f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)} SELECT {THETA}::BIGINT theta, count(DISTINCT rr) covered, round(150 * count(DISTINCT rr) / {THETA}, 6) spread FROM r WHERE node IN (106, 12, 84)")(lambda s, d: rrset.estimate_spread(_rr(s, d, "W2"), [106, 12, 84], _population(s, d, "W2")).select("theta", "covered", F.round("spread", 6).alias("spread")))
 _line = "SELECT c_custkey node, greatest(0, floor(c_acctbal))::BIGINT w FROM customer"
 _idx = O.root("range", "(SELECT sum(w)::BIGINT FROM x)")
 add("rr_weighted_roots", f"WITH x AS ({_line}), y AS (SELECT node, (sum(w) OVER (ORDER BY node))::BIGINT hi, (sum(w) OVER (ORDER BY node) - w)::BIGINT lo FROM x WHERE w > 0), t AS (SELECT range rr, {_idx} u FROM range(500)) SELECT rr, node root FROM t JOIN y ON u >= lo AND u < hi")(lambda s, d: rrset.root_rows(graphs.nodes_of(s, d, "W1"), 0, 500, weights=_balances(s, d)))
@@ -180,8 +184,8 @@ _cover("im_paired_bounds_w2", lambda s, d: maximize.paired_bounds(*_weighted(s,
 _cover("im_trade_w6", lambda s, d: _im(s, d, "W6", ImParams(k=3, epsilon=0.5, model="lt")).seeds)
 _cover("im_targeted_w1", lambda s, d: maximize.targeted(*_weighted(s, d, "W1"), _balances(s, d), 2000, ImParams(k=5))[0])
 _cover("im_budgeted_w2", lambda s, d: maximize.budgeted(settle(_rr(s, d, "W2")), _costs(s, d), 8.0))
-_cover("im_minimize_seeds_w2", lambda s, d: maximize.minimize_seeds(settle(_rr(s, d, "W2")), 150, 40.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE covered - gain < 400")
-_cover("im_profit_w2", lambda s, d: maximize.profit(settle(_rr(s, d, "W2")), 150, 4.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE gain >= 40")
+_cover("im_minimize_seeds_w2", lambda s, d: maximize.minimize_seeds(settle(_rr(s, d, "W2")), _population(s, d, "W2"), 40.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE covered - gain < 400")
+_cover("im_profit_w2", lambda s, d: maximize.profit(settle(_rr(s, d, "W2")), _population(s, d, "W2"), 4.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE gain >= 40")
 add("heur_degree", f"SELECT src node, count(*) outdeg FROM ({O.W['W1']}) GROUP BY src ORDER BY outdeg DESC, node LIMIT 10")(lambda s, d: maximize.degree_heuristic(graphs.graph(s, d, "W1"), 10))
 _e2 = f"SELECT src, dst, 1.0 / count(*) OVER (PARTITION BY dst) p FROM ({O.W['W2']})"
 add("heur_path", f"WITH e AS (SELECT src a, dst b, p::DOUBLE p FROM ({_e2})), q AS (SELECT a u, b v, p FROM e UNION ALL SELECT x.a, y.b, x.p * y.p FROM e x JOIN e y ON x.b = y.a WHERE x.a <> y.b AND x.p * y.p >= 0.001), z AS (SELECT u, v, 1 - exp(sum(ln(1 - least(p, 1 - 1e-12)))) i FROM q GROUP BY u, v) SELECT u node, round(sum(i), 6) influence FROM z GROUP BY u ORDER BY influence DESC, node LIMIT 5")(lambda s, d: maximize.path_heuristic(weights.reciprocal_indegree(graphs.graph(s, d, "W2")), 5))
@@ -234,4 +238,4 @@ add("x_cover_scaling")(lambda s, d: workloads.cover_scaling(s, d).select("graph"
 add("x_cover_ratio")(lambda s, d: workloads.cover_ratio(s, d).select("graph", "shards", "k", "epsilon", "coverage", "ratio"))
 add("x_defaults_sweep")(lambda s, d: workloads.defaults_sweep(s, d).select(_few))
 add("x_speedup", "SELECT cores, round(8.0 / seconds, 4) speedup, round(8.0 / seconds / cores, 4) efficiency FROM (VALUES (1, 8.0), (2, 4.4), (4, 2.5)) t(cores, seconds)")(lambda s, d: metrics.speedup(s.createDataFrame([("r", 1, 8.0), ("r", 2, 4.4), ("r", 4, 2.5)], "run string, cores int, seconds double")).select("cores", "speedup", "efficiency"))
-add("x_comm")(lambda s, d: s.createDataFrame(metrics.comm(C.ed_greedy(settle(_rr(s, d, "W2")), 5), 150, 4)))
+add("x_comm")(lambda s, d: s.createDataFrame(metrics.comm(C.ed_greedy(settle(_rr(s, d, "W2")), 5), _population(s, d, "W2"), 4)))

@@ -32,3 +32,16 @@ def test_cover_experiments_run_over_all_instances_and_parts(spark, sf, monkeypat
     ran.clear()
     catalog.QUERIES["x_cover_ratio"](spark, sf)
     assert {r for r in ran if r[1] != "block"} == {(n, l, 50) for n in ("near_W1", "near_W2", "near_W3") for l in (1, 4, 16, 64)}
+
+
+def test_population_is_counted(spark, sf):
+    n = workloads.graphs.nodes_of(spark, sf, "W2").count()
+    assert n != 150
+    row = catalog.QUERIES["estimate_spread_rr"](spark, sf).first()
+    assert row.spread == round(n * row.covered / row.theta, 6)
+    assert {r.dense_bytes for r in catalog.QUERIES["x_comm"](spark, sf).collect()} == {8 * n * 4}
+    rr = catalog.QUERIES["rr_arrays_rows"](spark, sf).count()
+    seeds = catalog.QUERIES["im_minimize_seeds_w2"](spark, sf).orderBy("step").collect()
+    assert all(r.covered < 40.0 * rr / n for r in seeds[:-1])
+    gains = catalog.QUERIES["im_profit_w2"](spark, sf).collect()
+    assert all(n * r.gain / rr >= 4.0 for r in gains)
