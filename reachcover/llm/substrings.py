@@ -104,7 +104,7 @@ class Repeats:
     def __init__(self, docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text"):
         self.window, self.rows = window, keyed(docs, id_col, text_col)
         half = (window + 1) // 2
-        marked = keep(anchors(self.rows, window))
+        self.marked = marked = keep(anchors(self.rows, window))
         firsts = marked.groupBy("whole", "n_words").agg(F.min("doc_id").alias("first"))
         light = marked.select("rk", "doc_id", "n_words", "whole").join(firsts, ["whole", "n_words"])
         self.copies = keep(light.where("doc_id > first").select("rk").distinct())
@@ -159,18 +159,19 @@ def remove(docs: DataFrame, window: int = WINDOW, with_text: bool = False, id_co
     return map_rows(rest, make, out, only=(bitmap, "__rk", False)).unionByName(map_rows(some, make, out))
 
 
-def longest_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", levels: int = 16) -> DataFrame:
-    """doc_id, rk, length: the longest level (window times a power of two) at which a run of the text repeats elsewhere."""
+def longest_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, rk, length of each text: the longest level (window times a power of two) at which a run of it repeats in another document, else 0.
+
+    Texts with the same words as another document's repeat at the highest level that they are long enough for.
+    """
     found = Repeats(docs, window, id_col, text_col)
-    length, out, alive = window, None, found.full.join(found.first, "h").groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
-    for _ in range(levels):
-        alive = keep(alive)
-        if alive.isEmpty():
-            break
-        level = alive.select("doc_id", "rk", F.lit(length).cast("long").alias("length"))
-        out = level if out is None else out.unionByName(level)
+    groups = found.marked.groupBy("whole", "n_words").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a < b").select("whole", "n_words")
+    top = F.expr(f"shiftleft({window}L, length(bin(n_words div {window})) - 1)")
+    out = found.rows.select("doc_id", "rk", F.lit(0).cast("long").alias("length")).unionByName(found.marked.join(groups, ["whole", "n_words"]).select("doc_id", "rk", top.alias("length")))
+    length, alive = window, found.full.join(found.first, "h").groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
+    while not (alive := keep(alive)).isEmpty():
+        out = out.unionByName(alive.select("doc_id", "rk", F.lit(length).cast("long").alias("length")))
         length *= 2
         longer = windows(found.rows, alive.select("rk", "places"), length)
         alive = longer.join(repeated(longer), "h").groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
-    best = found.rows.select("doc_id", "rk", F.lit(0).cast("long").alias("length")) if out is None else out
-    return best.groupBy("doc_id", "rk").agg(F.max("length").alias("length"))
+    return out.groupBy("doc_id", "rk").agg(F.max("length").alias("length"))
