@@ -3,8 +3,11 @@
 Seeds are what the base grammars find (e-mail, IP, card, phone). One pass over the texts notes the seeds and every other
 identifier-shaped string, each with the lexical patterns of its place: two words before, the word before with the word
 behind, and the word before. Patterns and instances form a graph that Spark scores in rounds: a pattern is worth the share
-of its mentions that are confident instances of its kind, an instance is worth 1 - prod(1 - worth) over its patterns.
-Strings that reach the threshold are personal data too; in later rounds they support patterns like seeds do.
+of confident instances of its kind among these and the mentions that contradict the kind, an instance is worth
+1 - prod(1 - worth) over its patterns. A string of another shape contradicts a kind; so does a number with a wrong check
+digit for cards, and one with a part over 255 for IPs. An unknown string that could be a phone or an e-mail speaks neither way.
+Strings that reach the threshold are personal data too; in later rounds they support patterns like seeds do, until no new
+one appears.
 
 Null and empty texts have no spans. Added spans never touch base spans. One row per input row, repeated rows included.
 """
@@ -21,7 +24,9 @@ from .textmap import id_text, keep, map_rows
 
 KINDS = ("email", "ip", "card", "phone")
 #: A pattern counts from so many different instances and documents on, and at this worth; an instance at the same worth.
-MIN_INSTANCES, MIN_DOCS, WORTH, ROUNDS = 5, 8, 0.85, 2
+MIN_INSTANCES, MIN_DOCS, WORTH = 5, 8, 0.85
+#: Kinds that have no check digit or range which an unknown string of their shape must have failed.
+OPEN = ("email", "phone")
 
 _DOMAIN = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -123,26 +128,31 @@ def mentions(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return map_rows(id_text(docs, id_col, text_col), make, "doc_id long, base array<struct<k:int,s:long,e:long>>, notes array<struct<kind:string,fits:array<string>,s:long,e:long,value:string,patterns:array<string>>>")
 
 
-def discover(edges: DataFrame, rounds: int = ROUNDS, worth: float = WORTH, min_instances: int = MIN_INSTANCES, min_docs: int = MIN_DOCS) -> DataFrame:
+def discover(edges: DataFrame, worth: float = WORTH, min_instances: int = MIN_INSTANCES, min_docs: int = MIN_DOCS) -> DataFrame:
     """Score the pattern-instance graph; edges(pattern, value, kind, fits, n, docs). Gives (value, kind, worth) of new instances."""
     seeds = edges.where("kind is not null").select("value", "kind").distinct().withColumn("worth", F.lit(1.0))
     totals = edges.groupBy("pattern").agg(F.sum("n").alias("total"))
-    known, found = seeds, None
-    for _ in range(rounds):
+    maybe = edges.where("kind is null").select("pattern", "value", "n", F.explode(F.array_intersect("fits", F.array(*[F.lit(k) for k in OPEN]))).alias("kind"))
+    known, size = seeds, 0
+    while True:
+        undecided = maybe.join(known, ["value", "kind"], "left_anti").groupBy("pattern", "kind").agg(F.sum("n").alias("undecided"))
         support = edges.select("pattern", "value", "n", "docs").join(known, "value").groupBy("pattern", "kind").agg(F.sum(F.col("worth") * F.col("n")).alias("good"), F.count("*").alias("instances"), F.sum("docs").alias("docs"))
-        good = support.join(totals, "pattern").withColumn("score", F.col("good") / (F.col("total") + 0.5)).where((F.col("score") >= worth) & (F.col("instances") >= min_instances) & (F.col("docs") >= min_docs))
+        counted = F.col("total") - F.coalesce("undecided", F.lit(0))
+        good = support.join(totals, "pattern").join(undecided, ["pattern", "kind"], "left").withColumn("score", F.col("good") / (counted + 0.5)).where((F.col("score") >= worth) & (F.col("instances") >= min_instances) & (F.col("docs") >= min_docs))
         fresh = edges.where("kind is null").join(good.select("pattern", F.col("kind").alias("as_kind"), "score"), "pattern").where(F.array_contains("fits", F.col("as_kind")))
-        found = fresh.groupBy("value", F.col("as_kind").alias("kind")).agg((1 - F.exp(F.sum(F.log1p(-F.least(F.col("score"), F.lit(0.999)))))).alias("worth")).where(F.col("worth") >= worth)
+        found = keep(fresh.groupBy("value", F.col("as_kind").alias("kind")).agg((1 - F.exp(F.sum(F.log1p(-F.least(F.col("score"), F.lit(0.999)))))).alias("worth")).where(F.col("worth") >= worth))
+        before, size = size, found.count()
+        if size == before:
+            return found
         known = seeds.unionByName(found.join(seeds.select("value", "kind"), ["value", "kind"], "left_anti"))
-    return found
 
 
-def find(docs: DataFrame, rounds: int = ROUNDS, worth: float = WORTH, min_instances: int = MIN_INSTANCES, min_docs: int = MIN_DOCS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def find(docs: DataFrame, worth: float = WORTH, min_instances: int = MIN_INSTANCES, min_docs: int = MIN_DOCS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_email, n_ip, n_card, n_phone (base spans), base_sha256, spans, n_added."""
     noted = keep(mentions(docs, id_col, text_col).withColumn("rid", F.monotonically_increasing_id()))
     each = noted.select("rid", F.explode("notes").alias("m")).select("rid", "m.*")
     edges = keep(each.select("rid", "value", "kind", "fits", F.explode("patterns").alias("pattern")).groupBy("pattern", "value", "kind", "fits").agg(F.count("*").alias("n"), F.approx_count_distinct("rid").alias("docs")))
-    new = discover(edges, rounds, worth, min_instances, min_docs)
+    new = discover(edges, worth, min_instances, min_docs)
     code = F.create_map(*[x for k, name in enumerate(KINDS) for x in (F.lit(name), F.lit(k))])
     one = new.groupBy("value").agg(F.max_by("kind", F.struct(F.col("worth"), F.col("kind"))).alias("as_kind"))
     added = each.where("kind is null").join(one, "value").select("rid", F.struct(code[F.col("as_kind")].alias("k"), "s", "e").alias("x")).groupBy("rid").agg(F.collect_list("x").alias("added"))

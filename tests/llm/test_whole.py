@@ -1,12 +1,28 @@
 """The operators do the whole job where they once stopped short."""
 
-from reachcover.llm import substrings
+from reachcover.llm import pii, substrings
 
 
 def docs(spark, rows):
     return spark.createDataFrame(rows, "doc_id long, text string")
 
 
+def test_contexts_with_a_third_unseen_and_rounds_to_the_end(spark):
+    rows = [(i, f"text {i} please call hotline now at +1 504 555 {1000 + i} or write") for i in range(40)]
+    rows += [(100 + i, f"other {i} please call hotline now at 504 555 77{i:02d} or write") for i in range(20)]
+    for step, (old, new, place) in enumerate(((77, 81, "zeta desk"), (81, 82, "omega code"), (82, 83, "kappa line"))):
+        rows += [(1000 * (step + 1) + i, f"{place} {place} 504 555 {old}{i:02d} by post") for i in range(20)]
+        rows += [(1000 * (step + 1) + 100 + i, f"{place} {place} 504 555 {new}{i:02d} by post") for i in range(10)]
+        rows += [(1000 * (step + 1) + 200 + i, f"{place} {place} 504 555 {new}{i:02d} by post") for i in range(10, 20)]
+    valid = [n for n in range(4111111111110000, 4111111111110200) if pii.luhn(str(n))][:20]
+    rows += [(9000 + i, f"he paid with number {n} once") for i, n in enumerate(valid)]
+    rows += [(9100 + i, f"he paid with number {n + 1} once") for i, n in enumerate(valid)]
+    got = {r.doc_id: r for r in pii.find(docs(spark, rows)).collect()}
+    assert all(got[100 + i].n_added == 1 for i in range(20))
+    assert all(r.n_added == 1 and r.spans.startswith("phone:") for i, r in got.items() if 1000 <= i < 9000)
+    assert all(r.n_added == 0 for i, r in got.items() if i < 40 or i >= 9000)
+
+
 def test_longest_repeats_of_copies(spark):
     text = " ".join(f"u{i}" for i in range(450))
     part = " ".join(f"u{i}" for i in range(120))
