@@ -1,9 +1,10 @@
 """Quality by a byte-level convolutional network in numpy.
 
-Bytes are embedded, filters of WIDTH bytes run over the whole text, and each filter's largest answer is taken over chunks of
+Bytes are embedded, filters of WIDTH bytes start at every STRIDE-th byte of the whole text, so each byte is seen by
+WIDTH / STRIDE windows of a filter, and each filter's largest answer is taken over chunks of
 2 * HALF bytes that overlap by HALF. A small layer turns a chunk's answers into hidden features; their largest values over
 all chunks are combined into one probability. Training reads a bounded sample of labelled rows (MAX_TRAIN, held-out rows
-never) and at most MAX_CHUNKS chunks of each, evenly spaced; scoring reads every byte of every text.
+never), scoring all rows; both read every byte of a text.
 
 Null and empty texts are one chunk of zero bytes. Without labels, or with one class only, the score is the share of
 label 1 (0.5 if there are none). One row per input row.
@@ -19,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .textmap import id_text, map_rows
 
-MAX_TRAIN, MAX_CHUNKS = 4000, 48
+MAX_TRAIN = 4000
 EMBED, WIDTH, STRIDE, FILTERS, HIDDEN, HALF = 6, 8, 2, 32, 16, 192
 EPOCHS, MIN_STEPS, BATCH, RATE, SEED = 6, 600, 32, 4e-3, 11
 CUT = 0.3
@@ -155,21 +156,13 @@ def sample(docs: DataFrame, labels: DataFrame, rows: int = MAX_TRAIN, id_col: st
     return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).join(F.broadcast(some), "__id")  # at most `rows` labels are sent
 
 
-def spaced(halves: np.ndarray, most: int = MAX_CHUNKS) -> np.ndarray:
-    """Chunks of two halves, evenly spaced over a long text."""
-    if len(halves) <= most:
-        return halves
-    at = np.linspace(0, len(halves) - 2, most // 2).astype(int)
-    return halves[np.unique(np.concatenate([at, at + 1]))]
-
-
 def train(docs: DataFrame, labels: DataFrame, rows: int = MAX_TRAIN, id_col: str = "doc_id", text_col: str = "text") -> ByteNet | float:
     """A trained network, or the constant score where the labels have one class or none."""
     got = sorted(sample(docs, labels, rows, id_col, text_col).collect(), key=lambda r: (zlib.crc32(str(r["__id"]).encode()), r["__id"], r["__text"] or ""))
     y = np.array([r["__y"] == 1 for r in got], np.float32)
     if not len(y) or y.min() == y.max():
         return float(y.mean()) if len(y) else 0.5
-    return ByteNet().fit([spaced(cut_halves((r["__text"] or "").encode())) for r in got], y)
+    return ByteNet().fit([cut_halves((r["__text"] or "").encode()) for r in got], y)
 
 
 def score(docs: DataFrame, labels: DataFrame, cut: float = CUT, rows: int = MAX_TRAIN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

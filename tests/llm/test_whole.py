@@ -1,6 +1,6 @@
 """The operators do the whole job where they once stopped short."""
 
-from reachcover.llm import pii, substrings
+from reachcover.llm import pii, quality, substrings
 
 
 def docs(spark, rows):
@@ -34,3 +34,13 @@ def test_longest_repeats_of_copies(spark):
     long = " ".join(f"w{i}" for i in range(1 << 17))
     deep = {r.doc_id: r.length for r in substrings.longest_repeats(docs(spark, [(1, long + " end"), (2, long)]), 2).collect()}
     assert deep == {1: 1 << 17, 2: 1 << 17}
+
+
+def test_training_reads_all_of_long_texts(spark, monkeypatch):
+    rows = [(i, f"{i} " + "filler words here " * 2000 + "the end") for i in range(40)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, quality int")
+    monkeypatch.setattr(quality.ByteNet, "fit", lambda self, parts, y: parts)
+    parts = quality.train(docs(spark, rows), labels)
+    assert len(parts) > 2
+    texts = {x[:, : quality.HALF].tobytes().rstrip(b"\0").decode() for x in parts}
+    assert texts <= {t for _, t in rows} and len(texts) == len(parts)
