@@ -13,7 +13,7 @@ from __future__ import annotations
 
 import heapq
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .prefix import ROWS_PER_BLOCK, block_of, block_starts, inside, n_blocks
@@ -142,3 +142,32 @@ def rewrite(resharded: DataFrame, path: str) -> None:
         resharded.repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot").write.mode("overwrite").partitionBy("shard").parquet(path)
     finally:
         spark.conf.set("spark.sql.sources.partitionOverwriteMode", mode)
+
+
+def affected(flow: dict[tuple[int, int], int]) -> set[int]:
+    """Shards that give rows to another one or take some."""
+    return {x for (s, t) in flow if s != t for x in (s, t)}
+
+
+def reshard_in_place(spark: SparkSession, path: str, shards: int = SHARDS, capacities: list[int] | None = None, cost: list[list[int]] | None = None, id_col: str = "doc_id", text_col: str = "text", rows_per_block: int = ROWS_PER_BLOCK) -> set[int]:
+    """Deal a folder that `rewrite` wrote over another number of shards; gives the affected ones. Only these are written,
+    and the folders of those that are left without rows go. Until the latter are gone, moved rows are there twice."""
+    docs = spark.read.parquet(path)
+    held = {r["shard"]: r.b for r in docs.groupBy("shard").agg(F.sum(row_size(text_col)).alias("b")).collect()}
+    if not held:
+        return set()
+    old_shards = max(held) + 1
+    supply = [held.get(s, 0) for s in range(old_shards)]
+    costs = cost or [[int(s != t) for t in range(shards)] for s in range(old_shards)]
+    sizes = capacities or equal_capacities(sum(supply), shards)
+    changed = affected(min_cost_flow(supply, sizes, costs))
+    before = docs.select("shard", F.input_file_name().alias("file")).where(F.col("shard").isin(sorted(changed))).distinct().collect()
+    rows = reshard(docs, shards, F.col("shard"), old_shards, sizes, costs, True, id_col, text_col, rows_per_block)
+    rewrite(rows.where(F.col("shard").isin(sorted(changed))), path)
+    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+    for r in before:  # a shard that was written anew has lost its old files
+        old = hadoop(spark.sparkContext._jvm.java.net.URI(r.file))
+        fs = old.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        if fs.exists(old):
+            fs.delete(old.getParent(), True)
+    return changed

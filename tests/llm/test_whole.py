@@ -1,6 +1,6 @@
 """The operators do the whole job where they once stopped short."""
 
-from reachcover.llm import pii, quality, substrings
+from reachcover.llm import pii, quality, sharding, substrings
 
 
 def docs(spark, rows):
@@ -44,3 +44,27 @@ def test_training_reads_all_of_long_texts(spark, monkeypatch):
     assert len(parts) > 2
     texts = {x[:, : quality.HALF].tobytes().rstrip(b"\0").decode() for x in parts}
     assert texts <= {t for _, t in rows} and len(texts) == len(parts)
+
+
+def test_resharding_in_place_grows_and_shrinks(spark, tmp_path):
+    path = str(tmp_path / "some shards")
+    texts = {i: "w" * (50 + i % 7) for i in range(200)}
+    sharding.rewrite(sharding.reshard(docs(spark, list(texts.items())), 4, carry=True), path)
+
+    def state():
+        rows = spark.read.parquet(path).collect()
+        assert sorted((r.doc_id, r.text) for r in rows) == sorted(texts.items())
+        slots = {s: sorted(r.slot for r in rows if r.shard == s) for s in {r.shard for r in rows}}
+        assert all(v == list(range(len(v))) for v in slots.values())
+        return {p.name: {f.name for f in p.glob("*.parquet")} for p in (tmp_path / "some shards").glob("shard=*")}
+
+    state()
+    for shards in (6, 3):
+        sharding.reshard_in_place(spark, path, shards)
+        assert set(state()) == {f"shard={i}" for i in range(shards)}
+    was = state()
+    size = lambda s: sum(len(r.text) + 1 for r in spark.read.parquet(path).where(f"shard = {s}").collect())
+    a, b, c = size(0), size(1), size(2)
+    assert sharding.reshard_in_place(spark, path, 3, capacities=[a, b + c // 2, c - c // 2]) == {1, 2}
+    assert state()["shard=0"] == was["shard=0"] and state()["shard=2"] != was["shard=2"]
+    assert sharding.reshard_in_place(spark, path, 2, capacities=[a, b + c]) == {1, 2} and set(state()) == {"shard=0", "shard=1"}
