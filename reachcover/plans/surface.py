@@ -96,12 +96,36 @@ def _frontier(hint):
 
 for _n, _h in (("broadcast", "broadcast"), ("shuffle_hash", "shuffle_hash"), ("merge", "merge")):
     add(f"join_frontier_{_n}", _hop)(_frontier(_h))
+_nation = f"SELECT e.src, e.dst FROM ({O.W['W1']}) e JOIN customer ON e.dst = c_custkey JOIN nation ON c_nationkey = n_nationkey WHERE n_regionkey = 1"
+
+
+def _nation_frontier(hint):
+    def run(s, d):
+        home = table(s, d, "nation").where("n_regionkey = 1").select(F.col("n_nationkey").alias("c_nationkey"))
+        front = table(s, d, "customer").join(home, "c_nationkey").select(F.col("c_custkey").alias("dst"))
+        return graphs.graph(s, d, "W1").join(front.hint(hint), "dst").select("src", "dst")
+
+    return run
+
+
+for _n in ("broadcast", "shuffle_hash", "merge"):
+    add(f"join_frontier_region_{_n}", _nation)(_nation_frontier(_n))
 _deg = f"SELECT dst node, count(*) d FROM ({O.W['W1']}) GROUP BY dst"
 add("join_left_isolated", f"SELECT c_custkey node, coalesce(d, 0) indeg FROM customer LEFT JOIN ({_deg}) ON c_custkey = node")(lambda s, d: graphs.nodes_of(s, d, "W1").join(graphs.degrees(graphs.graph(s, d, "W1")), "node", "left").select("node", F.coalesce("indeg", F.lit(0)).cast("long").alias("indeg")))
 add("join_right_degree", f"SELECT c_custkey node, coalesce(d, 0) indeg FROM ({_deg}) RIGHT JOIN customer ON c_custkey = node")(lambda s, d: graphs.graph(s, d, "W1").groupBy(F.col("dst").alias("node")).agg(F.count("*").alias("d")).join(graphs.nodes_of(s, d, "W1"), "node", "right").select("node", F.coalesce("d", F.lit(0)).alias("indeg")))
 add("join_full_in_out", f"SELECT coalesce(a.node, b.node) node, a.d indeg, b.d outdeg FROM (SELECT dst node, count(*) d FROM ({O.W['W6']}) GROUP BY dst) a FULL JOIN (SELECT src node, count(*) d FROM ({O.W['W6']}) WHERE src < 12 GROUP BY src) b ON a.node = b.node")(lambda s, d: _full(s, d))
 
 
+add("join_full_whole", f"SELECT coalesce(a.node, b.node) node, a.d indeg, b.d outdeg FROM (SELECT dst node, count(*) d FROM ({O.W['W1']}) GROUP BY dst) a FULL JOIN (SELECT src node, count(*) d FROM ({O.W['W1']}) GROUP BY src) b ON a.node = b.node")(lambda s, d: _full_whole(s, d))
+
+
+def _full_whole(s, d):
+    e = settle(graphs.graph(s, d, "W1"))
+    a = e.groupBy(F.col("dst").alias("node")).agg(F.count("*").alias("indeg"))
+    b = e.groupBy(F.col("src").alias("node")).agg(F.count("*").alias("outdeg"))
+    return a.join(b, "node", "full")
+
+
 def _full(s, d):
     e = settle(graphs.graph(s, d, "W6"))
     a = e.groupBy(F.col("dst").alias("node")).agg(F.count("*").alias("indeg"))
@@ -184,6 +208,10 @@ both("sort_multi_nulls", "SELECT c_custkey, k FROM (SELECT c_custkey, CASE WHEN
 _u = lambda t: f"SELECT user_id FROM events WHERE event_type = '{t}' AND user_id % 3 = {1 if t == 'click' else 0} OR event_type = '{t}' AND user_id % 7 = 2"
 for _n, _o in (("union", "UNION ALL"), ("union_distinct", "UNION"), ("intersect", "INTERSECT"), ("except", "EXCEPT"), ("intersect_all", "INTERSECT ALL"), ("except_all", "EXCEPT ALL")):
     both(f"set_{_n}", f"({_u('click')}) {_o} ({_u('purchase')})")
+# the same over all users: every click against the purchases of the first day, which not every user makes
+_all = "SELECT user_id FROM events WHERE event_type = 'click'", "SELECT user_id FROM events WHERE event_type = 'purchase' AND ts < (SELECT min(ts) + INTERVAL 1 DAY FROM events)"
+for _n, _o in (("union", "UNION ALL"), ("union_distinct", "UNION"), ("intersect", "INTERSECT"), ("except", "EXCEPT"), ("intersect_all", "INTERSECT ALL"), ("except_all", "EXCEPT ALL")):
+    both(f"set_whole_{_n}", f"({_all[0]}) {_o} ({_all[1]})")
 
 # scalars
 add("str_tokens", f"SELECT set_id doc_id, count(*) n FROM ({O.INCIDENCE['doctoken']}) GROUP BY set_id")(lambda s, d: graphs.incidence(s, d, "doctoken").groupBy(F.col("set_id").alias("doc_id")).agg(F.count("*").alias("n")))

@@ -45,3 +45,13 @@ def test_population_is_counted(spark, sf):
     assert all(r.covered < 40.0 * rr / n for r in seeds[:-1])
     gains = catalog.QUERIES["im_profit_w2"](spark, sf).collect()
     assert all(n * r.gain / rr >= 4.0 for r in gains)
+
+
+def test_set_and_join_queries_reach_all_id_classes(spark, sf):
+    users = {r.user_id for r in workloads.graphs.table(spark, sf, "events").select("user_id").distinct().collect()}
+    assert {r.user_id for r in catalog.QUERIES["set_whole_union_distinct"](spark, sf).collect()} == users
+    reached = {r.dst for r in catalog.QUERIES["join_frontier_region_merge"](spark, sf).collect()}
+    assert len({v % 100 for v in reached}) > 1
+    edges = workloads.graphs.graph(spark, sf, "W1").collect()
+    got = catalog.QUERIES["join_full_whole"](spark, sf).collect()
+    assert {r.node for r in got} == {v for e in edges for v in (e.src, e.dst)}
