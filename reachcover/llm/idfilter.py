@@ -30,6 +30,10 @@ class KeyBitmap:
             data[r.part * 4096 : r.part * 4096 + len(raw)] = raw
         self.data = keys.sparkSession.sparkContext.broadcast(data)
 
+    def free(self) -> None:
+        """Once what read it is checkpointed, nothing needs the bitmap any more."""
+        self.data.destroy()
+
     def position(self, key: Column) -> Column:
         return F.pmod(F.xxhash64(F.lit("bitmap"), key), F.lit(self.bits)).cast("long")
 

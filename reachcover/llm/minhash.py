@@ -5,14 +5,16 @@ RIGHT_ROWS. Every pair of a left and a right key is the key of one table, so LEF
 the minhashes that as many independent tables would. At similarity s a pair of sets is missed only if all its left or all its
 right keys differ: (1 - s**LEFT_ROWS)**LEFT + (1 - s**RIGHT_ROWS)**RIGHT, under 1e-4 at 0.8 and under 1e-6 at 0.87.
 
-Equal sets are one class from the start. Inside a bucket no pairs are listed: each member is held against the smallest id, then against a
-few others, and members that are already linked to those are not asked again. A last round takes the documents
-that still share a bucket with a plausible one of another component, and forms the pairs of them that can reach the threshold by
-the exact prefix and position bounds of set similarity joins. Sizes and four bits of each minhash sort out pairs that cannot reach the threshold.
-Shingle sets are made again from the texts of those documents only that confirmation asks for.
-
-A document without words or text has an empty set and is linked with nothing. Rows with the same id count as one
-document by their first text. Rows with a null id are left out of `link` and kept by `drop_near_copies`.
+Equal sets are one class from the start. Buckets are summed up, never gathered: a bucket's smallest id is its head, and each
+member is held against the heads of its buckets. Members that still share a bucket with a plausible one of another component
+are open; in buckets of more than BUCKET_TEST members all are, so no bucket is paired with itself. Among the open documents the
+pairs that can reach the threshold are formed by the exact prefix and position bounds of set similarity joins. Sizes and four
+bits of each minhash sort out pairs that cannot reach the threshold. The texts are read three times at most: for the sketches,
+for the sets of documents in head pairs, and for the sets of open documents.
+
+A document without words or text has an empty set and is linked with nothing. Rows with the same id are one document whose links
+are those of all its rows; n_shingles is the row's own. Rows with a null id are linked with nothing: component_id is
+null, and they are kept.
 """
 
 from __future__ import annotations
@@ -23,15 +25,15 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .idfilter import KeyBitmap
-from .textmap import ROWS_PER_PARTITION, id_text, keep, map_rows, release
+from .textmap import id_text, keep, map_rows, release
 from .wordhash import WordHashes, mix, shingles
 
 LEFT, LEFT_ROWS, RIGHT, RIGHT_ROWS = 10, 2, 14, 3
 #: Of the minhashes, four bits of each, so many must agree; at similarity 0.8 fewer agree for one pair in about 50,000.
 MIN_AGREE = 37
 SHINGLE, SIMILARITY = 5, 80
-#: Centres a bucket in each round before the last one, and the left and right keys whose buckets these rounds read.
-CENTRES, STAR_LEFT, STAR_RIGHT = (4, 16), 3, 3
+#: Members of a bucket up to which each is tested against the others before it counts as open; in larger ones all are open.
+BUCKET_TEST = 64
 HASHES = LEFT * LEFT_ROWS + RIGHT * RIGHT_ROWS
 
 _g = np.random.default_rng(20240229)
@@ -98,42 +100,42 @@ def sketches(docs: DataFrame, size: int) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
-    """doc_id, shingles (sorted hashes as binary) of the documents whose doc_id is wanted, and maybe of a few more."""
+    """rep, h (128 bits of the set), shingles (sorted hashes) of the documents in wanted(rep, ...), with its other columns."""
+    import xxhash
+
+    bitmap = KeyBitmap(wanted, "rep")
 
     def make():
         known = WordHashes()
-        return lambda ids, texts: {"doc_id": ids, "shingles": [shingles(known.of(words(t)), size).tobytes() for t in texts]}
 
-    return map_rows(docs, make, "doc_id long, shingles binary", only=(KeyBitmap(wanted, "doc_id"), "doc_id", True))
+        def work(ids, texts):
+            sets = [shingles(known.of(words(t)), size) for t in texts]
+            return {"doc_id": ids, "h": [xxhash.xxh3_128_digest(s.tobytes()) for s in sets], "shingles": [s.view(np.int64) for s in sets]}
 
+        return work
 
-def confirm(docs: DataFrame, pairs: DataFrame, size: int, similarity: int) -> DataFrame:
-    """The pairs (a, b) whose full sets reach the similarity: 100 * intersection >= similarity * union."""
-    n = pairs.count()
-    if not n:
-        return pairs
-    pairs = pairs.coalesce(n // ROWS_PER_PARTITION + 1)
-    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    sets = shingle_sets(docs, ids, size)
-    both = pairs.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb")), "b").join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
+    sets = map_rows(docs, make, "doc_id long, h binary, shingles array<long>", only=(bitmap, "doc_id", True))
+    sets = sets.groupBy("doc_id", "h").agg(F.first("shingles").alias("shingles"))  # repeated rows
+    kept = keep(sets.join(wanted, sets.doc_id == wanted.rep).drop("doc_id"))
+    bitmap.free()
+    return kept
+
+
+def confirm(pairs: DataFrame, sets: DataFrame, similarity: int) -> DataFrame:
+    """x, y of the pairs (a, b, x, y) whose full sets reach the similarity: 100 * intersection >= similarity * union."""
+    both = pairs.join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb")), "b").join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa")), "a")
 
     def make():
-        def work(a, b, sa, sb):
-            keep_a, keep_b, last, x = [], [], None, None
-            for i, j, p, q in zip(a, b, sa, sb):
-                if i != last:
-                    x, last = np.frombuffer(p, np.uint64), i
-                y = np.frombuffer(q, np.uint64)
-                at = np.minimum(np.searchsorted(x, y), len(x) - 1)
-                inter = int((x[at] == y).sum())
-                if 100 * inter >= similarity * (len(x) + len(y) - inter):
-                    keep_a.append(i)
-                    keep_b.append(j)
-            return {"a": keep_a, "b": keep_b}
+        def work(x, y, sa, sb):
+            good = []
+            for k, (p, q) in enumerate(zip(sa, sb)):
+                inter = len(np.intersect1d(p, q, assume_unique=True))
+                good.append(100 * inter >= similarity * (len(p) + len(q) - inter))
+            return {"x": [i for i, g in zip(x, good) if g], "y": [i for i, g in zip(y, good) if g]}
 
         return work
 
-    return map_rows(both.select("a", "b", "sa", "sb"), make, "a long, b long", whole=True)
+    return map_rows(both.select("x", "y", "sa", "sb"), make, "x long, y long", whole=True)
 
 
 def plausible(n1: Column, n2: Column, bits1: Column, bits2: Column, similarity: int) -> Column:
@@ -147,22 +149,16 @@ def plausible(n1: Column, n2: Column, bits1: Column, bits2: Column, similarity:
     return (F.least(n1, n2) * 100 >= F.greatest(n1, n2) * similarity) & (other <= HASHES - MIN_AGREE)
 
 
-def prefix_pairs(docs: DataFrame, wanted: DataFrame, size: int, similarity: int) -> DataFrame:
-    """Pairs (a, b) of wanted(rep, c, n) in different components that can still reach the similarity.
+def prefix_pairs(sets: DataFrame, similarity: int) -> DataFrame:
+    """Pairs (a, b, x, y) of sets(rep, c, h, shingles) in different components x, y that can still reach the similarity.
 
     Each set is put in one common order, rarest shingle first. Two sets that reach the similarity share a shingle among the
     first few of both, and at the first one that they share enough of both must be left. Pairs that fail this cannot link,
     whatever their number, and are never formed.
     """
-
-    def make():
-        known = WordHashes()
-        return lambda ids, texts: {"doc_id": ids, "shingles": [shingles(known.of(words(t)), size).view(np.int64) for t in texts]}
-
-    sets = map_rows(docs, make, "doc_id long, shingles array<long>", only=(KeyBitmap(wanted.select(F.col("rep").alias("doc_id")), "doc_id"), "doc_id", True))
-    rows = keep(sets.join(wanted, sets.doc_id == wanted.rep).dropDuplicates(["rep"]).select("rep", "c", "n", F.explode("shingles").alias("s")))
+    rows = sets.select("rep", "c", "h", F.size("shingles").alias("n"), F.explode("shingles").alias("s"))
     common = rows.groupBy("s").agg(F.count("*").alias("df")).where("df > 1")
-    order = Window.partitionBy("rep").orderBy(F.coalesce("df", F.lit(1)), "s")
+    order = Window.partitionBy("rep", "h").orderBy(F.coalesce("df", F.lit(1)), "s")
     first = rows.join(common, "s", "left").withColumn("at", F.row_number().over(order))
     as_long = F.col("n") - F.ceil(F.col("n") * similarity / 100) + 1
     as_short = F.col("n") - F.ceil(F.col("n") * (2 * similarity) / (100 + similarity)) + 1
@@ -172,64 +168,54 @@ def prefix_pairs(docs: DataFrame, wanted: DataFrame, size: int, similarity: int)
     smaller = (F.col("nx") < F.col("ny")) | ((F.col("nx") == F.col("ny")) & (F.col("x") < F.col("y")))
     enough = (1 + F.least(F.col("nx") - F.col("ax"), F.col("ny") - F.col("ay"))) * (100 + similarity) >= similarity * (F.col("nx") + F.col("ny"))
     pairs = x.join(y, "s").where(smaller & (F.col("cx") != F.col("cy")) & (F.col("nx") * 100 >= F.col("ny") * similarity) & enough)
-    return pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    return pairs.select(F.col("x").alias("a"), F.col("y").alias("b"), F.col("cx").alias("x"), F.col("cy").alias("y")).distinct()
 
 
 def link(docs: DataFrame, size: int = SHINGLE, similarity: int = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, class_id (smallest id with the same set), component_id, kept."""
-    texts = id_text(docs, id_col, text_col).where("doc_id is not null")
-    all_rows = keep(sketches(texts, size))
-    first = all_rows.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("doc_id").alias("class_id"))
-    reps = keep(all_rows.join(first, ["set_a", "set_b"]).where("doc_id = class_id").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bits", "left", "right"))
-
-    keys = reps.select("rep", F.posexplode("left").alias("i", "l"), "right").select("rep", "i", "l", F.posexplode("right").alias("j", "r")).select(F.xxhash64("i", "l", "j", "r").alias("key"), "rep", ((F.col("i") < STAR_LEFT) & (F.col("j") < STAR_RIGHT)).alias("star"))
-    w = Window.partitionBy("key").orderBy("rep")
-    shared = keys.select("key", "rep", "star", F.first("rep").over(w).alias("head"), F.lead("rep").over(w).alias("next")).where("head <> rep or next is not null")
-    shared = keep(shared.select("key", "rep", "star", "head"))
-    facts = reps.select("rep", "n", "bits")
+    texts = id_text(docs, id_col, text_col)
+    rows = keep(sketches(texts, size))
+    own = rows.where("n_shingles > 0 and doc_id is not null")
+    # equal sets have equal sketches, so any of them will do
+    reps = keep(own.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"), *[F.first(c).alias(c) for c in ("n_shingles", "bits", "left", "right")]).withColumnRenamed("n_shingles", "n"))
+    rows = rows.select("doc_id", "n_shingles", "set_a", "set_b").join(reps.select("set_a", "set_b", F.col("rep").alias("class_id")), ["set_a", "set_b"], "left")
+    rows = keep(rows.select("doc_id", "n_shingles", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("class_id")).otherwise(F.col("doc_id")).alias("class_id")))
+    keys = reps.select("rep", F.posexplode("left").alias("i", "l"), "right").select("rep", "i", "l", F.posexplode("right").alias("j", "r")).select(F.xxhash64("i", "l", "j", "r").alias("key"), "rep")
+    heads = keys.groupBy("key").agg(F.min("rep").alias("head"), F.max("rep").alias("last")).where("head <> last")
+    shared = keep(keys.join(heads.select("key", "head"), "key"))
     release(docs.sparkSession)
 
-    def checked(pairs: DataFrame) -> DataFrame:
-        """pairs(a, b): those that sizes and bits allow."""
-        f = lambda c: facts.select(F.col("rep").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}"))
-        return pairs.join(f("a"), "a").join(f("b"), "b").where(plausible(F.col("n_a"), F.col("n_b"), F.col("bits_a"), F.col("bits_b"), similarity)).select("a", "b")
-
+    facts = reps.select("rep", "n", "bits")
+    fact = lambda c: facts.select(F.col("rep").alias(c), F.col("n").alias(f"n_{c}"), F.col("bits").alias(f"bits_{c}"))
     star = shared.where("head <> rep").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct()
-    tried = keep(checked(star))
-    edges = keep(confirm(texts, tried, size, similarity))
-    labels = components(edges)
-    labelled = lambda rows: rows.select("key", "rep").join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left").select("key", "rep", F.coalesce("component", "rep").alias("c")).join(facts, "rep")
-    for round_, centres in enumerate(CENTRES):
-        here = labelled(shared.where("star"))
-        mixed = here.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 <> c1").select("key")
-        here = keep(here.join(mixed, "key"))
-        # the same few documents are centres wherever they occur, so pairs of different buckets coincide
-        order = Window.partitionBy("key").orderBy(F.xxhash64(F.lit(round_), "rep"))
-        heads = here.withColumn("k", F.row_number().over(order)).where(F.col("k") <= centres).select("key", F.struct("rep", "c", "n", "bits").alias("h"))
-        pairs = here.join(heads, "key").where((F.col("c") != F.col("h.c")) & plausible(F.col("n"), F.col("h.n"), F.col("bits"), F.col("h.bits"), similarity))
-        new = keep(pairs.select(F.least("rep", "h.rep").alias("a"), F.greatest("rep", "h.rep").alias("b")).distinct().join(tried, ["a", "b"], "left_anti"))
-        tried = tried.unionByName(new)
-        more = keep(confirm(texts, new, size, similarity))
-        if more.isEmpty():
-            break
-        edges = edges.unionByName(more)
-        labels = components(edges)
-        release(docs.sparkSession)
-    # what is left: documents that share a bucket with a plausible one of another component, each named once
-    here = labelled(shared)
-    mixed = here.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 <> c1").select("key")
-    here = here.join(mixed, "key")
-    other = here.select(F.col("key").alias("key2"), F.col("c").alias("c2"), F.col("n").alias("n2"), F.col("bits").alias("bits2"))
-    open_ = here.join(other, (F.col("key") == F.col("key2")) & (F.col("c") != F.col("c2")) & plausible(F.col("n"), F.col("n2"), F.col("bits"), F.col("bits2"), similarity), "left_semi")
-    rest = keep(prefix_pairs(texts, keep(open_.select("rep", "c", "n").distinct()), size, similarity).join(tried, ["a", "b"], "left_anti"))
+    star = star.join(fact("a"), "a").join(fact("b"), "b").where(plausible(F.col("n_a"), F.col("n_b"), F.col("bits_a"), F.col("bits_b"), similarity))
+    tried = keep(star.select("a", "b").distinct())
+    sets = shingle_sets(texts, tried.select(F.explode(F.array("a", "b")).alias("rep")).distinct(), size)
+    found = confirm(tried.select("a", "b", F.col("a").alias("x"), F.col("b").alias("y")), sets, similarity)
+    # an id with rows in several classes joins them
+    several = rows.where("n_shingles > 0 and doc_id is not null").groupBy("doc_id").agg(F.min("class_id").alias("x"), F.max("class_id").alias("last")).where("x <> last")
+    several = rows.join(several, "doc_id").select("x", F.col("class_id").alias("y"))
+    labels = components(found.unionByName(several), "x", "y")
     release(docs.sparkSession)
-    more = keep(confirm(texts, rest, size, similarity))
-    if not more.isEmpty():
-        labels = components(edges.unionByName(more))
-    rows = all_rows.select("doc_id", "n_shingles", "set_a", "set_b").join(first, ["set_a", "set_b"], "left")
-    rows = rows.withColumn("class_id", F.when(F.col("n_shingles") > 0, F.col("class_id")).otherwise(F.col("doc_id")))
-    rows = rows.join(labels.select(F.col("node").alias("class_id"), "component"), "class_id", "left").select("doc_id", "n_shingles", "class_id", F.coalesce("component", "class_id").alias("component_id"))
-    return rows.withColumn("kept", F.col("doc_id") == F.col("component_id"))
+
+    # what is left: documents that share a bucket with a plausible one of another component
+    facts = facts.join(labels.select(F.col("node").alias("rep"), "component"), "rep", "left").select("rep", "n", "bits", F.coalesce("component", "rep").alias("c"))
+    here = shared.select("key", "rep").join(facts, "rep")
+    mixed = here.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1"), F.count("*").alias("members")).where("c0 <> c1").select("key", "members")
+    here = keep(here.join(mixed, "key"))
+    small = here.where(F.col("members") <= BUCKET_TEST)
+    other = small.select(F.col("key").alias("key2"), F.col("c").alias("c2"), F.col("n").alias("n2"), F.col("bits").alias("bits2"))
+    tested = small.join(other, (F.col("key") == F.col("key2")) & (F.col("c") != F.col("c2")) & plausible(F.col("n"), F.col("n2"), F.col("bits"), F.col("bits2"), similarity), "left_semi")
+    open_ = keep(tested.unionByName(here.where(F.col("members") > BUCKET_TEST)).select("rep", "c").distinct())
+    if not open_.isEmpty():
+        sets = shingle_sets(texts, open_, size)
+        pairs = prefix_pairs(sets, similarity)
+        pairs = keep(pairs.join(tried.unionByName(tried.select(F.col("b").alias("a"), F.col("a").alias("b"))), ["a", "b"], "left_anti"))
+        joined = components(confirm(pairs, sets, similarity), "x", "y")
+        labels = facts.select(F.col("rep").alias("node"), "c").distinct().join(joined.select(F.col("node").alias("c"), "component"), "c", "left").select("node", F.coalesce("component", "c").alias("component"))
+        release(docs.sparkSession)
+    out = rows.join(labels.select(F.col("node").alias("class_id"), "component"), "class_id", "left").select("doc_id", "n_shingles", "class_id", F.coalesce("component", "class_id").alias("component_id"))
+    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def drop_near_copies(docs: DataFrame, size: int = SHINGLE, similarity: int = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
