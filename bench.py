@@ -32,7 +32,14 @@ def main() -> None:
         print(name, seconds[name], file=sys.stderr, flush=True)
         return out
 
-    run("warm_up", lambda: spark.range(1000).mapInArrow(lambda it: it, "id long").count())
+    def warm_up():
+        small = os.path.join(os.path.dirname(sf_dir.rstrip("/")), "sf0.001")
+        if os.path.isdir(small):
+            w, nodes = workloads.weighted_graph(spark, small, "W1")
+            rr = settle(rrset.sample(w, nodes, 0, 200, coin="xx64"))
+            C.ed_greedy(rr, 5), C.seq_greedy(rr, 5)
+
+    run("warm_up", warm_up)
     ic = run("graph_w1_ic", lambda: workloads.weighted_graph(spark, sf_dir, "W1"))
     lt = run("graph_w1_lt", lambda: workloads.weighted_graph(spark, sf_dir, "W1", "lt"))
     theta = 10_000

@@ -16,7 +16,7 @@ class ImParams:
     generator: str = "bfs"  # bfs: a coin an edge; subset: jumps over failed coins
     greedy: str = "block"  # block, step or seq
     shards: int | None = None
-    block: int = 128
+    block: int = 2048
     seed: int = 42
     coin: str = "xx64"  # md5: the same samples in plain SQL
     plan: str = "auto"
@@ -32,8 +32,10 @@ class EngineConf:
     driver_nodes: int = 20_000_000
     #: Rows that the gather-all baseline may bring to one place.
     gather_limit: int = 20_000_000
-    #: Distinct block patterns that the driver reads in a round; beyond, the block is halved.
+    #: Distinct block patterns that the driver reads in a round, a quarter of what all shards may send; beyond, the block is halved.
     max_patterns: int = 200_000
+    #: Sets that hold one element up to which its list is kept in one row; beyond, incidence rows are not grouped.
+    list_limit: int = 1_000_000
 
 
 CONF = EngineConf()

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 BITS = 48
 ONE = 1 << BITS
 #: Fixed numbers for the tags under xx64.
-TAGS = {"root": 1, "ic": 2, "lt": 3, "fic": 4, "flt": 5, "sub": 6, "part": 7, "tri": 8, "thr": 9}
+TAGS = {"root": 1, "ic": 2, "lt": 3, "fic": 4, "flt": 5, "sub": 6, "part": 7, "tri": 8, "thr": 9, "all": 10}
 
 
 def _md5(tag: str, seed: int, ids: tuple) -> Column:

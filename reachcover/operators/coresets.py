@@ -4,12 +4,15 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..config import CONF
 from ..functions.hashing import coin48
-from .coverage import DriverMarginals, Greedy, RowElements, coverage, local_greedy
+from ..session import settle
+from .coverage import ArrayElements, DriverMarginals, Greedy, Patterns, check_gather, coverage, local_greedy, read_look
 
 
 def part_of(l: int, how: str = "mod", seed: int = 42):  # noqa: E741
@@ -47,7 +50,9 @@ def _greedy_of(pairs: list[tuple]) -> Greedy:
 
 def merge(member: DataFrame, picks: list[int], k: int) -> Greedy:
     """Greedy over the union of the core-sets, at one place as the scheme wants it."""
-    rows = member.where(F.col("set_id").isin([int(p) for p in picks])).select("set_id", F.xxhash64("elem_id").alias("e")).toPandas()
+    own = member.where(F.col("set_id").isin([int(p) for p in picks])).select("set_id", F.xxhash64("elem_id").alias("e"))
+    check_gather(own)
+    rows = own.toPandas()
     return _greedy_of(local_greedy({s: g.to_numpy() for s, g in rows.groupby("set_id")["e"]}, k))
 
 
@@ -75,36 +80,50 @@ def large_coreset(member: DataFrame, k: int, l: int, factor: int = 4, seed: int
     return two_round(member, k, l, kappa=factor * k, how="random", keep_best_local=True, seed=seed)
 
 
-def threshold_scaling(member: DataFrame, k: int, epsilon: float = 0.1, block: int = 128) -> Greedy:
-    """Thresholds fall geometrically from the best singleton's coverage; any set whose exact marginal reaches the threshold is accepted."""
-    elements, done = RowElements(member), Greedy()
-    state = DriverMarginals(elements.marginals().toPandas())
-    top = state.top(1)
-    tau = float(top[0][1]) if top else 0.0
-    floor = epsilon * tau / max(1, k)
-    while len(done.steps) < k and tau >= max(floor, 1e-9) and tau > 0:
-        at = sorted((n, c) for n, c in state.top(len(state.node)) if c >= tau)[:block]
-        if not at:
+def threshold_scaling(member: DataFrame, k: int, epsilon: float = 0.1, block: int = 2048) -> Greedy:
+    """Thresholds fall geometrically from the best singleton's coverage; any set whose exact marginal reaches the threshold is
+    accepted. Marginals are upper bounds between rounds, so a threshold that no marginal reaches is passed over without a job."""
+    elements, done, fresh = ArrayElements.of_member(member), Greedy(), []
+    check_gather(frame := settle(elements.marginals()), CONF.driver_nodes)
+    state = DriverMarginals(frame.toPandas())
+    tau = first = float(state.cover.max(initial=0))
+    size = block
+    while len(done.steps) < k and tau >= max(epsilon * first / max(1, k), 1e-9):
+        at = np.flatnonzero(state.cover >= tau)
+        if not len(at) and not fresh:
             tau *= 1 - epsilon
             continue
-        rows = [(r.pattern, r.n) for r in elements.patterns([n for n, _ in at]).collect()]
-        got = _threshold_accept(at, rows, tau, k - len(done.steps))
+        at = at[~np.isin(state.node[at], fresh)][:size]  # ids in order
+        drops, patterns, sent, over = read_look(elements.look(state.node[at].tolist(), fresh, len(state.node)))
+        if fresh:
+            state.subtract(*drops)
+            done.rounds[-1] |= {"tuples": len(drops[0]), "sent": sent}
+            fresh = []
+        if over:
+            size = max(8, size // 2)
+            continue
+        got = _threshold_accept(state.node[at].tolist(), patterns, tau, k - len(done.steps))
         for node, gain in got:
             done.steps.append((len(done.steps) + 1, node, gain, done.covered + gain))
-        done.rounds.append({"round": len(done.rounds) + 1, "accepted": len(got), "tuples": state.subtract(elements.take([g[0] for g in got]))})
+        if got:
+            done.rounds.append({"round": len(done.rounds) + 1, "accepted": len(got), "tuples": 0, "sent": {}})
+            fresh = [g[0] for g in got]
+        elements.shed()
+    elements.close()
     return done
 
 
-def _threshold_accept(block: list[tuple], patterns: list[tuple], tau: float, room: int) -> list[tuple]:
+def _threshold_accept(block: list[int], patterns: Patterns, tau: float, room: int) -> list[tuple]:
     """In id order, each set whose marginal given those before it is at least tau."""
-    covered, out = [False] * len(patterns), []
-    for node, _ in block:
-        hit = [i for i, (p, _) in enumerate(patterns) if not covered[i] and node in p]
-        gain = sum(patterns[i][1] for i in hit)
+    row = np.repeat(np.arange(len(patterns.n)), np.diff(patterns.ptr))
+    alive, out = np.ones(len(patterns.n), bool), []
+    for place, node in enumerate(block):
+        hit = row[patterns.cols == place]
+        hit = hit[alive[hit]]
+        gain = int(patterns.n[hit].sum())
         if gain >= tau and len(out) < room:
-            out.append((node, int(gain)))
-            for i in hit:
-                covered[i] = True
+            out.append((node, gain))
+            alive[hit] = False
     return out
 
 

@@ -11,27 +11,37 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import coin48
 from ..session import settle
+from .weights import TriggerModel
 
 
-def simulate(weighted: DataFrame, seeds: DataFrame, trials: int, model: str = "ic", seed: int = 42, backend: str = "md5", max_slots: int = 10_000) -> DataFrame:
-    """(trial, node, slot): who becomes active when; seeds(node) start at slot 0.
+def simulate(weighted: DataFrame, seeds: DataFrame, trials: int, model: str | TriggerModel = "ic", seed: int = 42, backend: str = "md5", max_slots: int = 10_000, worlds: int | None = None) -> DataFrame:
+    """(trial, node, slot): who becomes active when; seeds(node) start at slot 0 of every trial, seeds(trial, node) of their own.
 
     Cascade model: each newly active node tries each inactive out-neighbour once, with one coin an edge and trial. Threshold
-    model: a node becomes active once the weights of its active in-neighbours reach its threshold of the trial.
+    model: a node becomes active once the weights of its active in-neighbours reach its threshold of the trial. Any other
+    triggering model: an edge carries on if it is live in the trial's world. Trials with the same remainder by `worlds` share their coins.
     """
     spark = weighted.sparkSession
-    active = settle(spark.range(trials).select(F.col("id").alias("trial")).crossJoin(F.broadcast(seeds.select("node").distinct())).withColumn("slot", F.lit(0)))
+    if "trial" in seeds.columns:
+        start = seeds.select("trial", "node").distinct()
+    else:
+        start = spark.range(trials).select(F.col("id").alias("trial")).crossJoin(F.broadcast(seeds.select("node").distinct()))
+    active = settle(start.withColumn("slot", F.lit(0)))
     front, weight = active, None
-    graph = weighted.select("src", "dst", "p48")
+    world = F.col("trial") if worlds is None else F.col("trial") % worlds
+    own = model if isinstance(model, TriggerModel) else None
+    graph = weighted.select("src", "dst", "p48", *(own.columns if own else ()))
     for slot in range(1, max_slots):
-        if model == "ic":
-            tried = front.join(graph, front.node == graph.src).where(coin48("fic", seed, F.col("trial"), F.col("src"), F.col("dst"), backend=backend) < F.col("p48"))
+        if own is not None:
+            reached = front.join(graph, front.node == graph.src).where(own.live(world, seed, backend)).select("trial", F.col("dst").alias("node")).distinct()
+        elif model == "ic":
+            tried = front.join(graph, front.node == graph.src).where(coin48("fic", seed, world, F.col("src"), F.col("dst"), backend=backend) < F.col("p48"))
             reached = tried.select("trial", F.col("dst").alias("node")).distinct()
         else:
             # weight that came in since the last slot is added to what each inactive node had
             fresh = front.join(graph, front.node == graph.src).groupBy("trial", F.col("dst").alias("node")).agg(F.sum("p48").alias("sum48"))
             weight = settle(fresh if weight is None else weight.unionByName(fresh).groupBy("trial", "node").agg(F.sum("sum48").alias("sum48")))
-            reached = weight.where(F.col("sum48") > coin48("flt", seed, F.col("trial"), F.col("node"), backend=backend)).select("trial", "node")
+            reached = weight.where(F.col("sum48") > coin48("flt", seed, world, F.col("node"), backend=backend)).select("trial", "node")
         front = settle(reached.join(active, ["trial", "node"], "left_anti").withColumn("slot", F.lit(slot)))
         if front.isEmpty():
             return active

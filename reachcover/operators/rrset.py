@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ..config import CONF
 from ..functions.hashing import coin48, coins, root_index, roots, xx64
 from ..session import settle
-from .weights import MODELS
+from .weights import TriggerModel, model_of
 
 SCHEMA = "rr long, root long, nodes array<long>, width long, touched long"
 #: RR sets that a task walks at once under plan `local`.
@@ -93,49 +93,71 @@ def live_lt(g: Csr, rr: np.ndarray, v: np.ndarray, seed: int, backend: str) -> t
     return np.flatnonzero(ok), lo[ok], len(v)
 
 
+def jumps(rr: np.ndarray, node: np.ndarray, number: np.ndarray, size: np.ndarray, bound: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Candidates among the `size` edges of each group: (group, place, cut), a geometric jump from one to the next.
+
+    No edge of a group is likelier than its bound (in 2^-48); a candidate is live if its p48 is over `cut`, a uniform draw
+    below the bound. Draws are functions of (seed, rr, head, class, step), so every plan makes the same ones.
+    """
+    uniform = lambda row, step: (xx64(6, seed, rr[row], node[row], number[row], step) >> np.uint64(11)).astype(np.float64) / 2**53
+    with np.errstate(divide="ignore"):
+        scale = np.log1p(-bound / 2.0**48)  # -inf at a bound of one: every edge is a candidate
+    pos, row, step = np.zeros(len(rr), np.int64), np.flatnonzero(size > 0), 0
+    out = [(row[:0], pos[:0], scale[:0])]
+    while len(row):
+        jump = np.floor(np.log1p(-uniform(row, 2 * step)) / scale[row])
+        at = pos[row] + np.minimum(jump, 1 << 40).astype(np.int64)
+        ok = at < size[row]
+        row, at = row[ok], at[ok]
+        out.append((row, at, uniform(row, 2 * step + 1) * bound[row]))
+        pos[row] = at + 1
+        row = row[pos[row] < size[row]]
+        step += 1
+    return tuple(np.concatenate(x) for x in zip(*out))
+
+
 def live_subset(g: Csr, rr: np.ndarray, v: np.ndarray, seed: int, backend: str) -> tuple[np.ndarray, np.ndarray, int]:
     """The cascade model without a coin for every edge.
 
-    A head's in-edges fall into classes by the power of two above their probability. Within a class the next candidate is a
-    geometric jump away, and a candidate of smaller probability than the class bound is kept with their ratio. The
-    work is one step a candidate instead of one an edge. Draws are functions of (seed, rr, head, class, step).
+    A head's in-edges are grouped by how many powers of two they lie below its likeliest one, so with equal probabilities a
+    head has one group. All groups of a front jump at once; the work is one step a candidate instead of one an edge.
     """
-    classes = subset_classes(g)
-    out_row, out_at, touched = [], [], 0
-    for number, (ptr, edge, bound) in enumerate(classes):
-        pos, end = ptr[v].copy(), ptr[v + 1]
-        row, step = np.flatnonzero(pos < end), 0
-        while len(row):
-            u = (xx64(6, seed, rr[row], g.nodes[v[row]], number, 2 * step) >> np.uint64(11)).astype(np.float64) / 2**53
-            jump = np.zeros(len(row)) if bound >= 1 else np.floor(np.log1p(-u) / np.log1p(-bound))
-            at = pos[row] + np.minimum(jump, 1 << 40).astype(np.int64)
-            ok = at < end[row]
-            row, at = row[ok], at[ok]
-            touched += len(row)
-            keep = (xx64(6, seed, rr[row], g.nodes[v[row]], number, 2 * step + 1) >> np.uint64(11)).astype(np.float64) / 2**53 * bound * 2.0**48 < g.p48[edge[at]]
-            out_row.append(row[keep])
-            out_at.append(edge[at[keep]])
-            pos[row] = at + 1
-            row = row[pos[row] < end[row]]
-            step += 1
-    empty = np.zeros(0, np.int64)
-    return (np.concatenate(out_row) if out_row else empty), (np.concatenate(out_at) if out_at else empty), touched
-
-
-def subset_classes(g: Csr) -> list[tuple[np.ndarray, np.ndarray, float]]:
-    """(ptr, edges in class order, bound) for each class that has edges; kept on the graph object."""
-    if not hasattr(g, "_classes"):
-        dst = np.repeat(np.arange(g.n), np.diff(g.ptr))
-        level = np.where(g.p48 > 0, np.minimum(48, 48 - np.floor(np.log2(np.maximum(g.p48, 1))).astype(np.int64)), 99)
-        exact = g.p48 == (1 << np.clip(48 - level, 0, 48))
-        level = np.where(exact, level, level - 1)  # bound 2^-level is at least p
-        out = []
-        for j in np.unique(level[level < 99]):
-            edge = np.flatnonzero(level == j)
-            ptr = np.concatenate([[0], np.cumsum(np.bincount(dst[edge], minlength=g.n))])
-            out.append((ptr, edge, float(g.p48[edge].max()) / 2**48))
-        g._classes = out
-    return g._classes
+    q = subset_groups(g)
+    row, group = spread_out(q.first[v], q.first[v + 1] - q.first[v])
+    at_group, place, cut = jumps(rr[row], g.nodes[v[row]], q.number[group], q.size[group], q.bound[group], seed)
+    at = q.edge[q.start[group[at_group]] + place]
+    ok = cut < g.p48[at]
+    return row[at_group[ok]], at[ok], len(at)
+
+
+@dataclass
+class Groups:
+    """Edges by head and class: group first[v] … first[v + 1] - 1 of head v holds edge[start : start + size]."""
+
+    first: np.ndarray
+    start: np.ndarray
+    size: np.ndarray
+    number: np.ndarray
+    bound: np.ndarray
+    edge: np.ndarray
+
+
+def subset_groups(g: Csr) -> Groups:
+    """Groups of the graph, kept on the graph object."""
+    if not hasattr(g, "_groups"):
+        own = np.flatnonzero(g.p48 > 0)
+        dst = np.repeat(np.arange(g.n), np.diff(g.ptr))[own]
+        bits = np.frexp(g.p48[own].astype(np.float64))[1].astype(np.int64)
+        most = np.zeros(g.n, np.int64)
+        np.maximum.at(most, dst, bits)
+        number = most[dst] - bits
+        order = np.lexsort((number, dst))
+        key = (dst * 64 + number)[order]
+        kinds, start, size = np.unique(key, return_index=True, return_counts=True)
+        edge = own[order]
+        bound = np.maximum.reduceat(g.p48[edge], start) if len(edge) else np.zeros(0, np.int64)
+        g._groups = Groups(np.searchsorted(kinds // 64, np.arange(g.n + 1)), start, size, kinds % 64, bound.astype(np.float64), edge)
+    return g._groups
 
 
 LIVE = {("ic", "bfs"): live_ic, ("lt", "bfs"): live_lt, ("ic", "subset"): live_subset}
@@ -153,10 +175,10 @@ def walk(g: Csr, rr: np.ndarray, root: np.ndarray, live, seed: int, backend: str
     while len(front):
         b, v = np.divmod(front, n)
         row, at, _ = live(g, rr[b], v, seed, backend)
-        if live is not live_subset:
-            np.add.at(touched, b, (g.ptr[v + 1] - g.ptr[v]) if live is live_ic else 1)
-        else:
+        if live is live_subset:
             np.add.at(touched, b[row], 1)
+        else:
+            np.add.at(touched, b, 1 if live is live_lt else g.ptr[v + 1] - g.ptr[v])
         fresh = np.unique(b[row] * n + g.src[at])
         if marks is not None:
             front = fresh[~marks[fresh]]
@@ -178,17 +200,19 @@ def choose_plan(edges: int, limit: int | None = None) -> str:
     return "local" if 24 * edges <= (CONF.broadcast_limit if limit is None else limit) else "relational"
 
 
-def sample(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str = "ic", plan: str = "auto", seed: int = 42, shards: int | None = None, generator: str = "bfs", coin: str = "md5", csr=None, roots_from: DataFrame | None = None) -> DataFrame:
-    """RR sets lo … hi-1. `weighted` has p48 and for the threshold model lo48, hi48. `csr`: a broadcast Csr to use again."""
+def sample(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str | TriggerModel = "ic", plan: str = "auto", seed: int = 42, shards: int | None = None, generator: str = "bfs", coin: str = "md5", csr=None, roots_from: DataFrame | None = None) -> DataFrame:
+    """RR sets lo … hi-1. `weighted` has p48 and for the threshold model lo48, hi48. `csr`: a broadcast Csr to use again.
+    `model`: a name or a TriggerModel of one's own; without a walk in numpy that one runs under the relational plan."""
     spark = nodes.sparkSession
+    kind = model_of(model)
     if plan == "auto":
         plan = "local" if csr is not None else choose_plan(weighted.count())
+    walked = LIVE.get((kind.name, generator), kind.walk)
+    plan = plan if walked else "relational"
     if plan == "relational":
-        if generator != "bfs":
-            raise ValueError("the relational plan draws one coin an edge")
-        return sample_relational(weighted, nodes, lo, hi, model, seed, coin, shards, roots_from)
+        return sample_relational(weighted, nodes, lo, hi, model, seed, coin, shards, roots_from, generator=generator)
     graph = csr or spark.sparkContext.broadcast(to_csr(weighted, nodes))
-    live = LIVE[model, generator]
+    live = walked
     drawn = roots_from is None
     ids = spark.range(lo, hi, 1, shards or spark.sparkContext.defaultParallelism).toDF("rr") if drawn else roots_from
 
@@ -216,27 +240,36 @@ def root_rows(nodes: DataFrame, lo: int, hi: int, seed: int = 42, coin: str = "m
         dense, _ = densify(spark.createDataFrame([], "src long, dst long"), nodes)
         n = dense.count()
         return ids.withColumn("idx", root_index(seed, F.col("rr"), n, coin)).join(dense, "idx").select("rr", F.col("node").alias("root"))
-    total = weights.agg(F.sum("weight")).first()[0]
-    from pyspark.sql import Window
+    from ..sources.tables import numbered
 
-    # targets are few compared with nodes; the running total is cut into 1024 buckets so that the join stays an equi-join
-    line = weights.where("weight > 0").withColumn("hi", F.sum("weight").over(Window.orderBy("node").rowsBetween(Window.unboundedPreceding, 0))).withColumn("lo", F.col("hi") - F.col("weight"))
-    size = max(1, -(-total // 1024))
+    line = numbered(weights.where("weight > 0"), ["node"], "weight")
+    n, total = line.agg(F.count("*"), F.sum("weight")).first()
+    # as many buckets as nodes: all nodes together lie in two a node at most, and a bucket gets few draws
+    size = max(1, -(-(total or 0) // max(1, n)))
+    line = line.select("node", F.col("upto").alias("hi"), (F.col("upto") - F.col("weight")).alias("lo"))
     line = line.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("lo") / size), F.floor((F.col("hi") - 1) / size))))
-    drawn = ids.withColumn("u", root_index(seed, F.col("rr"), total, coin)).withColumn("bucket", F.floor(F.col("u") / size))
+    drawn = ids.withColumn("u", root_index(seed, F.col("rr"), total or 1, coin)).withColumn("bucket", F.floor(F.col("u") / size))
     return drawn.join(line, "bucket").where("lo <= u and u < hi").select("rr", F.col("node").alias("root"))
 
 
-def sample_relational(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str = "ic", seed: int = 42, coin: str = "md5", shards: int | None = None, roots_from: DataFrame | None = None, hops: int = 2) -> DataFrame:
-    """Level by level: frontier joined with in-edges, coins, distinct, visited removed; `hops` levels between checkpoints."""
+def sample_relational(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, model: str | TriggerModel = "ic", seed: int = 42, coin: str = "md5", shards: int | None = None, roots_from: DataFrame | None = None, hops: int = 2, generator: str = "bfs") -> DataFrame:
+    """Level by level: frontier joined with in-edges, coins, distinct, visited removed; `hops` levels between checkpoints.
+
+    With generator `subset` the frontier is joined with its heads' groups, jumps to candidate places, and meets only the
+    edges at those. Neither join is followed by an aggregate on its own key, so Spark can split a hub's edges.
+    """
     start = settle((roots_from if roots_from is not None else root_rows(nodes, lo, hi, seed, coin, shards)).select("rr", F.col("root").alias("node")))
-    live = MODELS[model].live(F.col("rr"), seed, coin)
-    cols = ["src", "dst", "p48"] + (["lo48", "hi48"] if model == "lt" else [])
-    graph = weighted.select(*cols)
+    kind = model_of(model)
+    live = kind.live(F.col("rr"), seed, coin)
+    graph = weighted.select("src", "dst", "p48", *[c for c in kind.columns if c in weighted.columns])
+    if generator == "subset":
+        step = subset_hop(graph, seed)
+    else:
+        step = lambda front: front.join(graph, front.node == graph.dst).where(live).select("rr", F.col("src").alias("node"))
     seen = front = start
     while True:
         for _ in range(hops):
-            front = front.join(graph, front.node == graph.dst).where(live).select("rr", F.col("src").alias("node")).distinct().join(seen, ["rr", "node"], "left_anti")
+            front = step(front).distinct().join(seen, ["rr", "node"], "left_anti")
             seen_next = seen.unionByName(front)
             front, seen = front, seen_next
         front = settle(front)
@@ -248,6 +281,28 @@ def sample_relational(weighted: DataFrame, nodes: DataFrame, lo: int, hi: int, m
     return rows.join(start.withColumnRenamed("node", "root"), "rr").select("rr", "root", "nodes", "width", F.col("width").alias("touched"))
 
 
+def subset_hop(graph: DataFrame, seed: int):
+    """One level of the subset generator on a partitioned graph: front(rr, node) -> (rr, node)."""
+    from ..sources.tables import numbered
+
+    live = graph.where("p48 > 0").withColumn("bits", F.length(F.bin("p48")))
+    live = live.join(live.groupBy("dst").agg(F.max("bits").alias("most")), "dst").select("src", "dst", "p48", (F.col("most") - F.col("bits")).cast("long").alias("number"))
+    live = numbered(live, ["dst", "number", "src"])
+    groups = settle(live.groupBy("dst", "number").agg(F.min("idx").alias("first"), F.count("*").alias("size"), F.max("p48").cast("double").alias("bound")))
+
+    def run(batches):
+        for b in batches:
+            rr, node, number, first, size, bound = (c.to_numpy() for c in b.columns)
+            row, place, cut = jumps(rr, node, number, size, bound, seed)
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (rr[row], first[row] + place, cut)], names=["rr", "idx", "cut"])
+
+    def step(front: DataFrame) -> DataFrame:
+        at = front.join(groups, front.node == groups.dst).select("rr", "node", "number", "first", "size", "bound").mapInArrow(run, "rr long, idx long, cut double")
+        return at.join(live.select("idx", F.col("src").alias("node"), "p48"), "idx").where("cut < p48").select("rr", "node")
+
+    return step
+
+
 def to_rows(rr: DataFrame) -> DataFrame:
     return rr.select("rr", F.explode("nodes").alias("node"))
 
@@ -306,4 +361,5 @@ class RRStore:
         out = self.batches[0]
         for b in self.batches[1:]:
             out = out.unionByName(b)
-        return out
+        shards = self.options.get("shards") or self.spark.sparkContext.defaultParallelism
+        return out if len(self.batches) == 1 else out.coalesce(shards)

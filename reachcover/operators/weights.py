@@ -5,10 +5,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import ONE, coin48
+from ..functions.hashing import ONE, coin48, coins
 
 
 def reciprocal_indegree(edges: DataFrame) -> DataFrame:
@@ -62,10 +63,15 @@ def lt_intervals(weighted: DataFrame, on_violation: str = "error") -> DataFrame:
 
 
 class TriggerModel:
-    """A triggering model by its live-edge predicate over (world, src, dst) and the edge's columns."""
+    """A triggering model: each head draws the set of tails that trigger it.
 
-    def __init__(self, name: str, live: Callable[[Column, int, str], Column]):
-        self.name, self.live = name, live
+    `live` is the live-edge predicate over (world, seed, coin backend), the edge's columns src, dst, p48 and `columns`. It is all that
+    the relational plan and the forward simulation need. `walk(csr, rr, v, seed, backend)` gives the live in-edges of heads v
+    in numpy, (row, edge, coins), for the local plan.
+    """
+
+    def __init__(self, name: str, live: Callable[[Column, int, str], Column], columns: tuple[str, ...] = (), walk: Callable | None = None):
+        self.name, self.live, self.columns, self.walk = name, live, columns, walk
 
 
 def _ic(rr: Column, seed: int, backend: str) -> Column:
@@ -77,4 +83,22 @@ def _lt(rr: Column, seed: int, backend: str) -> Column:
     return (F.col("lo48") <= coin) & (coin < F.col("hi48"))
 
 
-MODELS = {"ic": TriggerModel("ic", _ic), "lt": TriggerModel("lt", _lt)}
+def all_or_none(share: float = 0.5) -> TriggerModel:
+    """A model that is neither of the two: a head is triggered by all its in-neighbours with one probability, else by none."""
+    cut = int(share * ONE)
+
+    def walk(g, rr, v, seed, backend):
+        ok = coins("all", seed, rr, g.nodes[v], backend=backend) < cut
+        count = np.where(ok, g.ptr[v + 1] - g.ptr[v], 0)
+        row = np.repeat(np.arange(len(v)), count)
+        at = np.repeat(g.ptr[v] - np.cumsum(count) + count, count) + np.arange(int(count.sum()))
+        return row, at, len(v)
+
+    return TriggerModel("all", lambda world, seed, backend: coin48("all", seed, world, F.col("dst"), backend=backend) < cut, walk=walk)
+
+
+MODELS = {"ic": TriggerModel("ic", _ic), "lt": TriggerModel("lt", _lt, ("lo48", "hi48"))}
+
+
+def model_of(model: str | TriggerModel) -> TriggerModel:
+    return model if isinstance(model, TriggerModel) else MODELS[model]

@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..config import ImParams
+from ..config import CONF, ImParams
 from ..functions import bounds as B
 from ..operators import coverage as C
 from ..operators import diffusion, weights
@@ -41,6 +41,7 @@ class Collection:
             weighted = settle(weights.lt_intervals(weighted))
         options = dict(model=p.model, plan="local" if p.greedy == "seq" else p.plan, seed=p.seed if seed is None else seed, shards=p.shards, generator=p.generator, coin=p.coin)
         self.p, self.store, self.marginal = p, RRStore(nodes.sparkSession, weighted, nodes, **options), None
+        self.n = nodes.count()
         self.seconds = {"generate": 0.0, "select": 0.0}
 
     def grow(self, want: int) -> None:
@@ -49,10 +50,22 @@ class Collection:
         t = time.time()
         new = self.store.extend(want)
         if new is not None:
-            count = C.ArrayElements(new).marginals()
-            self.marginal = settle(count if self.marginal is None else C.merge_marginals(self.marginal, count))
+            self.marginal = self._merged(C.ArrayElements(new).marginals())
         self.seconds["generate"] += time.time() - t
 
+    def _merged(self, count: DataFrame) -> DataFrame | pd.DataFrame:
+        """Marginals with those of new RR sets added: on the driver while it may hold a number for each node, else a table."""
+        if self.n > CONF.driver_nodes:
+            return settle(count if self.marginal is None else C.merge_marginals(self.marginal, count))
+        new = count.toPandas()
+        return new if self.marginal is None else pd.concat([self.marginal, new]).groupby("node", as_index=False)["cover"].sum()
+
+    def best_marginals(self, k: int) -> int:
+        """Sum of the k largest marginals."""
+        if isinstance(self.marginal, pd.DataFrame):
+            return int(self.marginal["cover"].nlargest(k).sum())
+        return self.marginal.orderBy(F.desc("cover")).limit(k).agg(F.sum("cover")).first()[0] or 0
+
     def greedy(self) -> C.Greedy:
         t = time.time()
         rr = self.store.all()
@@ -110,7 +123,7 @@ def holdout(weighted: DataFrame, nodes: DataFrame, params: ImParams) -> Result:
         one.grow(theta)
         two.grow(theta)
         got = one.greedy()
-        seen = two.store.all().where(F.arrays_overlap("nodes", C.ArrayElements._ids(got.ids))).count()
+        seen = two.store.all().where(F.arrays_overlap("nodes", C.ids_column(got.ids))).count()
         s1, s2 = n * got.covered / theta, n * seen / theta
         ok = seen >= 1 + (1 + p.epsilon) * unit and B.holdout_error(s1, s2, n, p.epsilon, t) <= p.epsilon
         trace.append({"round": t, "guess": s2, "theta": 2 * theta, "covered": got.covered, "lb": s2, "accepted": ok, "tuples": 0})
@@ -130,7 +143,7 @@ def paired_bounds(weighted: DataFrame, nodes: DataFrame, params: ImParams) -> Re
         one.grow(theta)
         two.grow(theta)
         got = one.greedy()
-        seen = two.store.all().where(F.arrays_overlap("nodes", C.ArrayElements._ids(got.ids))).count()
+        seen = two.store.all().where(F.arrays_overlap("nodes", C.ids_column(got.ids))).count()
         best = min(got.covered / B.E1, prefix_bound(one, got))
         lo, hi = B.paired_lower(seen, theta, n, delta / (3 * rounds)), B.paired_upper(best, theta, n, delta / (3 * rounds))
         ok = lo / hi >= B.E1 - p.epsilon
@@ -144,7 +157,7 @@ def paired_bounds(weighted: DataFrame, nodes: DataFrame, params: ImParams) -> Re
 def prefix_bound(own: Collection, got: C.Greedy) -> float:
     """Upper bound on the best coverage: what the seeds cover plus the k largest marginals that are left after them, and the same before any."""
     k = own.p.k
-    first = own.marginal.orderBy(F.desc("cover")).limit(k).agg(F.sum("cover")).first()[0] or 0
+    first = own.best_marginals(k)
     elements = C.ArrayElements(own.store.all())
     elements.taken = list(got.ids)
     left = elements.marginals().orderBy(F.desc("cover")).limit(k).agg(F.sum("cover")).first()[0] or 0
@@ -178,17 +191,19 @@ def profit(rr: DataFrame, n: int, cost_per_seed: float, most: int = 10_000, **op
 
 
 def monte_carlo_greedy(weighted: DataFrame, nodes: DataFrame, k: int, trials: int = 50, model: str = "ic", seed: int = 42, most: int = 40) -> list[tuple]:
-    """Hill climbing on simulated spread; for tiny graphs. All candidates of a step are simulated in one cascade run, told apart by trial ids."""
+    """Hill climbing on simulated spread; for tiny graphs. All candidates of a step are simulated in one cascade run: candidate
+    c has the trials c * trials … c * trials + trials - 1, and all candidates share their coins."""
     ids = sorted(r.node for r in nodes.limit(most + 1).collect())
     if len(ids) > most:
         raise ValueError(f"more than {most} nodes")
     spark, chosen = nodes.sparkSession, []
     for _ in range(min(k, len(ids))):
-        scores = []
-        for c in (x for x in ids if x not in [a for a, _ in chosen]):
-            start = spark.createDataFrame([(x,) for x in [*[a for a, _ in chosen], c]], "node long")
-            scores.append((diffusion.estimate_spread(diffusion.simulate(weighted, start, trials, model, seed)).first().spread, -c))
-        best = max(scores)
+        taken = [a for a, _ in chosen]
+        rest = [x for x in ids if x not in taken]
+        start = spark.createDataFrame([(c * trials + t, x) for c, own in enumerate(rest) for t in range(trials) for x in [*taken, own]], "trial long, node long")
+        trace = diffusion.simulate(weighted, start, trials, model, seed, worlds=trials)
+        mean = trace.groupBy(F.floor(F.col("trial") / trials).alias("c")).agg((F.count("*") / trials).alias("spread")).collect()
+        best = max((r.spread, -rest[r.c]) for r in mean)
         chosen.append((-best[1], best[0]))
     return chosen
 

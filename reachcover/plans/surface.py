@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
@@ -13,7 +12,7 @@ from ..functions import udfs
 from ..functions.hashing import coin48, root_index
 from ..operators import coresets, rrset, weights
 from ..operators import coverage as C
-from ..session import settle
+from ..session import settle, shared_folder
 from ..sources import edgefile, graphs, tables
 from ..sources.tables import table
 from ..streaming import events as ev
@@ -48,8 +47,7 @@ def sql_over(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
 
 
 def folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{base}/scan-{uuid.uuid4().hex}" if base else tempfile.mkdtemp(prefix="reachcover-scan-")
+    return f"{shared_folder(spark)}/scan-{uuid.uuid4().hex}"
 
 
 # sources and sinks

@@ -18,11 +18,21 @@ def local(cores: int = 4, partitions: int = 8, memory: str = "6g") -> SparkSessi
     return ship(spark)
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the cluster names in spark.checkpoint.dir; one of our own only in a session of one process, as in tests."""
+    where = spark.conf.get("spark.checkpoint.dir", None)
+    if where:
+        return where
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("name a folder that driver and executors share in spark.checkpoint.dir")
+    return tempfile.mkdtemp(prefix="reachcover-ckpt-")
+
+
 def settle(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the shared folder of the session; a folder of our own only if none is named, as in tests."""
+    """Reliable checkpoint in the shared folder of the session."""
     sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="reachcover-ckpt-"))
+        sc.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint(eager=True)
 
 

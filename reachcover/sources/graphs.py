@@ -16,10 +16,11 @@ def normalize(edges: DataFrame, symmetrize: bool = False) -> DataFrame:
 
 
 def adoption_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Who bought a part just before whom: purchases of a part in time order, customer to next customer."""
+    """Who bought a part just before whom: purchases of a part in time order, customer to next customer. A part that is twice in
+    an order gives a loop, which goes."""
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
     items = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
-    buys = items.join(orders, items.l_orderkey == orders.o_orderkey).select("l_partkey", "o_custkey", "o_orderdate", "o_orderkey").distinct()
+    buys = items.join(orders, items.l_orderkey == orders.o_orderkey).select("l_partkey", "o_custkey", "o_orderdate", "o_orderkey")
     w = Window.partitionBy("l_partkey").orderBy("o_orderdate", "o_orderkey", "o_custkey")
     return normalize(buys.select(F.lag("o_custkey").over(w).alias("src"), F.col("o_custkey").alias("dst")))
 

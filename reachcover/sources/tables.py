@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -39,22 +39,32 @@ def write_seeds(seeds: DataFrame, path: str, fmt: str = "parquet") -> None:
     seeds.coalesce(1).write.mode("overwrite").format(fmt).save(path)
 
 
-def densify(edges: DataFrame, nodes: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """Dense ids in node order for ids of any type: (nodes(node, idx), edges with dense src and dst).
+def numbered(rows: DataFrame, order: list[str], weight: str | None = None) -> DataFrame:
+    """rows with `idx`, their place from 0 in a global order, and with a weight column `upto`, its running total.
 
-    Ids are sorted by range partitions; the offsets of the partitions are as many numbers as there are partitions.
+    Rows are sorted by range partitions; the offsets of the partitions are as many numbers as there are partitions, and
+    no task holds more than its own.
     """
-    ids = nodes.select(F.col(nodes.columns[0]).alias("node")) if nodes is not None else edges.select(F.col("src").alias("node")).union(edges.select(F.col("dst").alias("node")))
-    ids = ids.where("node is not null").distinct().repartitionByRange("node").sortWithinPartitions("node")
     from ..session import settle
 
-    ids = settle(ids.withColumn("part", F.spark_partition_id()).withColumn("seq", F.monotonically_increasing_id() - F.shiftleft(F.spark_partition_id().cast("long"), 33)))
-    sizes = {r.part: r["n"] for r in ids.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    at, offsets = 0, {}
-    for p in sorted(sizes):
-        offsets[p] = at
-        at += sizes[p]
-    start = F.create_map(*[F.lit(x) for kv in offsets.items() for x in kv])[F.col("part")] if offsets else F.lit(0)
-    dense = settle(ids.select("node", (F.col("seq") + start).cast("long").alias("idx")))
+    part = F.spark_partition_id()
+    rows = settle(rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__part", part).withColumn("idx", F.monotonically_increasing_id() - F.shiftleft(part.cast("long"), 33)))
+    size = F.sum(weight) if weight else F.lit(0)
+    starts, at, total = [], 0, 0
+    for r in sorted(rows.groupBy("__part").agg(F.count("*").alias("n"), size.alias("size")).collect()):
+        starts.append((r["__part"], at, total))
+        at, total = at + r["n"], total + r["size"]
+    first = rows.sparkSession.createDataFrame(starts, "__part int, __at long, __total long")
+    if weight:
+        rows = rows.withColumn("upto", F.sum(weight).over(Window.partitionBy("__part").orderBy("idx").rowsBetween(Window.unboundedPreceding, 0)))
+    rows = rows.join(F.broadcast(first), "__part").withColumn("idx", F.col("idx") + F.col("__at"))
+    rows = rows.withColumn("upto", F.col("upto") + F.col("__total")) if weight else rows
+    return settle(rows.drop("__part", "__at", "__total"))
+
+
+def densify(edges: DataFrame, nodes: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """Dense ids in node order for ids of any type: (nodes(node, idx), edges with dense src and dst)."""
+    ids = nodes.select(F.col(nodes.columns[0]).alias("node")) if nodes is not None else edges.select(F.col("src").alias("node")).union(edges.select(F.col("dst").alias("node")))
+    dense = numbered(ids.where("node is not null").distinct(), ["node"])
     both = edges.join(dense.select(F.col("node").alias("src"), F.col("idx").alias("s")), "src").join(dense.select(F.col("node").alias("dst"), F.col("idx").alias("d")), "dst")
     return dense, both.select(F.col("s").alias("src"), F.col("d").alias("dst"))

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -10,6 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import shared_folder
 from ..sources.tables import table
 
 
@@ -20,8 +20,7 @@ def event_stream(spark: SparkSession, sf_dir: str, files: str = "events.parquet"
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{base}/stream-{uuid.uuid4().hex}" if base else tempfile.mkdtemp(prefix="reachcover-stream-")
+    return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -98,17 +97,22 @@ def adoption_edges(events: DataFrame) -> DataFrame:
     return rows.groupBy("event_type").applyInPandasWithState(last_user, "src long, dst long", "us long, user long", "append", "NoTimeout")
 
 
-def stream_marginals(members: DataFrame, sink: Callable[[DataFrame], None]):
-    """Counts of a growing member(set_id, elem_id) stream: each batch is summed alone and merged into the kept counts."""
-    kept: list[DataFrame] = []
+def stream_marginals(members: DataFrame, sink: Callable[[DataFrame], None], folder: str | None = None):
+    """Counts of a growing member(set_id, elem_id) stream: each batch is summed alone and merged into the kept counts.
+
+    The counts after batch n are a table of their own, made from those after batch n - 1, so a batch that comes again
+    replaces its table and counts once. With the same `folder` a query that was stopped goes on.
+    """
+    spark = members.sparkSession
+    folder = folder or checkpoint_folder(spark)
 
     def merge(batch: DataFrame, number: int) -> None:
         from ..operators.coverage import marginals, merge_marginals
-        from ..session import settle
 
         new = marginals(batch)
-        kept[:] = [settle(new if not kept else merge_marginals(kept[0], new))]
-        sink(kept[0])
+        if number:
+            new = merge_marginals(spark.read.schema(new.schema).parquet(f"{folder}/counts/{number - 1}"), new)
+        new.write.mode("overwrite").parquet(f"{folder}/counts/{number}")
+        sink(spark.read.schema(new.schema).parquet(f"{folder}/counts/{number}"))
 
-    spark = members.sparkSession
-    return members.writeStream.outputMode("append").foreachBatch(merge).option("checkpointLocation", f"{checkpoint_folder(spark)}/state").trigger(availableNow=True).start()
+    return members.writeStream.outputMode("append").foreachBatch(merge).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
