@@ -125,6 +125,13 @@ class RowElements:
         """Nothing is held."""
 
 
+def as_arrays(member: DataFrame, weights: DataFrame | None = None) -> DataFrame:
+    """member(set_id, elem_id) as one row an element: nodes (the sets that hold it) and, with weights, w."""
+    rows = RowElements(member, weights).rows
+    lists = rows.groupBy("elem_id").agg(F.collect_list(F.col("set_id").cast("long")).alias("nodes"), F.max("w").alias("w"))
+    return lists.select("nodes", "w") if weights is not None else lists.select("nodes")
+
+
 def ids_column(ids: list[int]):
     return F.array(*[F.lit(int(i)).cast("long") for i in ids])
 
@@ -220,10 +227,7 @@ class ArrayElements:
         """Incidence rows grouped by element, if no element's list is too long for one row."""
         rows = RowElements(member, weights)
         most = rows.rows.groupBy("elem_id").agg(F.count("*").alias("c")).agg(F.max("c")).first()[0] or 0
-        if most > CONF.list_limit:
-            return rows
-        lists = rows.rows.groupBy("elem_id").agg(F.collect_list(F.col("set_id").cast("long")).alias("nodes"), F.max("w").alias("w"))
-        return cls(settle(lists.select("nodes", "w") if weights is not None else lists.select("nodes")))
+        return rows if most > CONF.list_limit else cls(settle(as_arrays(member, weights)))
 
     def marginals(self) -> DataFrame:
         left = self.rows if not self.taken else self.rows.where(~F.arrays_overlap("nodes", ids_column(self.taken)))
@@ -354,14 +358,18 @@ def accept(block: list[tuple], outside: tuple | None, patterns: Patterns, room:
     return out, False
 
 
-def ed_greedy(data: DataFrame, k: int, strategy: str = "block", block: int = 2048, start: DataFrame | pd.DataFrame | None = None, pad: bool = False, min_gain: int = 1, target: int | None = None, weights: DataFrame | None = None, candidates: DataFrame | None = None, driver_nodes: int | None = None) -> Greedy:
-    """Element-distributed greedy. `data`: member(set_id, elem_id) or rr(nodes). `start`: marginals already known. Stops at k sets,
+def ed_greedy(data: DataFrame, k: int, strategy: str = "block", block: int = 2048, start: DataFrame | pd.DataFrame | None = None, pad: bool = False, min_gain: int = 1, target: int | None = None, weights: DataFrame | None = None, candidates: DataFrame | None = None, driver_nodes: int | None = None, layout: str = "auto") -> Greedy:
+    """Element-distributed greedy. `data`: member(set_id, elem_id) or rr(nodes). With layout "rows" incidence rows stay as they are,
+    as postings of build_postings() are read: a look at a block takes the stretches of its sets only. `start`: marginals already known. Stops at k sets,
     below min_gain, or once `target` elements are covered; `candidates(node)` limits the choice.
 
     A round is one job. It brings the decrements of the sets accepted last and the patterns of the next block, which is taken by
     the marginals before those decrements: they can only fall, so once they are subtracted the best set outside the block is known.
     """
-    elements = ArrayElements(data) if "nodes" in data.columns else ArrayElements.of_member(data, weights)
+    if "nodes" in data.columns:
+        elements = ArrayElements(data)
+    else:
+        elements = RowElements(data, weights) if layout == "rows" else ArrayElements.of_member(data, weights)
     frame = start if start is not None else elements.marginals()
     on_driver = True
     if isinstance(frame, DataFrame):

@@ -26,6 +26,15 @@ def eps(rr: DataFrame, n: int) -> DataFrame:
     return count.crossJoin(single).select(F.round("mean_size", 6).alias("eps"), F.round(F.lit(n) * F.col("total") / F.col("theta") / n, 6).alias("eps_from_singles"))  # one row each
 
 
+def eps_by_simulation(weighted: DataFrame, nodes: DataFrame, trials: int, model="ic", seed: int = 42, coin: str = "md5") -> DataFrame:
+    """trials, spread: mean spread of a single random node by forward simulation. It uses no RR set, so it can disagree with their mean size."""
+    from .diffusion import estimate_spread, simulate
+    from .rrset import root_rows
+
+    start = root_rows(nodes, 0, trials, seed, coin).select(F.col("rr").alias("trial"), F.col("root").alias("node"))
+    return estimate_spread(simulate(weighted, start, trials, model, seed, coin)).select("trials", F.round("spread", 6).alias("spread"), F.round("half_width", 6).alias("half_width"))
+
+
 def ept(rr: DataFrame) -> DataFrame:
     """Mean number of edges into an RR set: the expected work of drawing one."""
     return rr.agg(F.round(F.avg("width"), 6).alias("ept"), F.sum("width").alias("total_width"))
@@ -53,17 +62,45 @@ class RunTimer:
         return spark.createDataFrame(pd.DataFrame(self.rows, columns=["run", "phase", "shards", "seconds"]))
 
 
-def shuffle_bytes(spark: SparkSession, since: int = 0) -> int:
-    """Shuffle bytes written by stages from `since` on, from the status store."""
+def _stages(spark: SparkSession) -> list:
     sc = spark.sparkContext
     empty, none = sc._jvm.java.util.ArrayList, sc._gateway.new_array(sc._jvm.double, 0)
-    stages = sc._jsc.sc().statusStore().stageList(empty(), False, False, none, empty())
-    return sum(int(stages.apply(i).shuffleWriteBytes()) for i in range(stages.size()) if stages.apply(i).stageId() >= since)
+    rows = sc._jsc.sc().statusStore().stageList(empty(), False, False, none, empty())
+    return [rows.apply(i) for i in range(rows.size())]
+
+
+def next_stage(spark: SparkSession) -> int:
+    """Number that the next stage will have at least, as a mark for the two functions below."""
+    return max((s.stageId() for s in _stages(spark)), default=-1) + 1
+
+
+def shuffle_bytes(spark: SparkSession, since: int = 0) -> int:
+    """Shuffle bytes written by stages from `since` on, from the status store."""
+    return sum(int(s.shuffleWriteBytes()) for s in _stages(spark) if s.stageId() >= since)
+
+
+def stage_costs(spark: SparkSession, since: int = 0) -> dict:
+    """What the stages from `since` on cost: seconds in tasks, seconds in which tasks wrote, waited for or handed over what goes to
+    other tasks or the driver, and the bytes of that."""
+    out = {"tasks": 0, "task_seconds": 0.0, "transfer_seconds": 0.0, "shuffle_bytes": 0, "result_bytes": 0}
+    for s in _stages(spark):
+        if s.stageId() >= since:
+            out["tasks"] += s.numCompleteTasks()
+            out["task_seconds"] += s.executorRunTime() / 1e3
+            out["transfer_seconds"] += s.shuffleWriteTime() / 1e9 + s.shuffleFetchWaitTime() / 1e3 + s.resultSerializationTime() / 1e3
+            out["shuffle_bytes"] += int(s.shuffleWriteBytes())
+            out["result_bytes"] += int(s.resultSize())
+    return out
 
 
 def comm(got: Greedy, n: int, shards: int) -> list[dict]:
-    """Messages of each round: sparse decrement tuples (upper bound over shards), against a dense vector from each shard, in bytes of 16 and 8."""
-    return [{"round": r["round"], "accepted": r["accepted"], "tuples": r["tuples"], "sparse_bytes": 16 * r["tuples"] * min(shards, max(1, shards)), "dense_bytes": 8 * n * shards} for r in got.rounds]
+    """Messages of each round: the tuples that the shards sent, of 16 bytes, against a dense vector of n counts from each shard."""
+    return [{"round": r["round"], "accepted": r["accepted"], "tuples": r["tuples"], "sparse_bytes": 16 * (sum(r["sent"].values()) if r.get("sent") else r["tuples"]), "dense_bytes": 8 * n * shards} for r in got.rounds]
+
+
+def comm_by_shard(got: Greedy) -> list[dict]:
+    """round, shard, tuples, bytes: what each shard sent, counted where it was sent, before anything was summed up."""
+    return [{"round": r["round"], "shard": shard, "tuples": n, "bytes": 16 * n} for r in got.rounds for shard, n in sorted(r.get("sent", {}).items())]
 
 
 def speedup(timings: DataFrame, by: str = "cores") -> DataFrame:
@@ -82,10 +119,12 @@ def approx_ratio(value: float, optimum: float) -> float:
     return value / optimum if optimum else 1.0
 
 
-def repeat(fn: Callable[[int], float], times: int = 10) -> dict:
-    """Mean and standard deviation of fn(seed) over seeds 0 … times-1."""
-    v = pd.Series([float(fn(s)) for s in range(times)])
-    return {"runs": times, "mean": v.mean(), "sd": v.std(ddof=1) if times > 1 else 0.0}
+def repeat(fn: Callable[[int], float | dict], times: int = 10) -> dict:
+    """Mean and standard deviation of fn(seed) over seeds 0 … times-1; of each number where fn gives a dict of them."""
+    got = [fn(s) for s in range(times)]
+    rows = pd.DataFrame([x if isinstance(x, dict) else {"mean": float(x)} for x in got]).select_dtypes("number")
+    sd = {("sd" if c == "mean" else f"{c}_sd"): (float(rows[c].std(ddof=1)) if times > 1 else 0.0) for c in rows}
+    return {"runs": times, **{c: float(rows[c].mean()) for c in rows}, **sd}
 
 
 def to_json(rows: list[dict]) -> str:

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from . import methods, surface
+from . import studies, surface
 
-QUERIES = methods.QUERIES | surface.QUERIES
-SQL = methods.SQL | surface.SQL
+#: studies adds to the queries of methods.
+QUERIES = studies.QUERIES | surface.QUERIES
+SQL = studies.SQL | surface.SQL

@@ -15,6 +15,7 @@ from ..functions import bounds as B
 from ..operators import coverage as C
 from ..operators import diffusion, weights
 from ..operators.rrset import RRStore
+from ..operators.rrset import sample as rrset_sample
 from ..session import settle
 
 
@@ -190,6 +191,44 @@ def profit(rr: DataFrame, n: int, cost_per_seed: float, most: int = 10_000, **op
     return C.ed_greedy(rr, most, min_gain=max(1, math.ceil(cost_per_seed * rr.count() / n)), **options)
 
 
+def multi_objective(rr: DataFrame, groups: DataFrame, k: int, rounds: int = 8, rate: float = 2.0, scale: int = 1000) -> tuple[C.Greedy, dict]:
+    """Seeds that serve several audiences: the worst-served one gets as much as can be. groups(node, goal) gives each root's audience.
+
+    Multiplicative weights: each round is the weighted greedy on RR sets that count by their audience's weight over its number of
+    RR sets; audiences that were served less weigh more in the next. The best round by the worst share is the answer, with the share
+    of each audience's RR sets that it covers.
+    """
+    own = settle(rr.join(groups, rr.root == groups.node).select("nodes", "goal"))
+    sizes = {r.goal: r.n for r in own.groupBy("goal").agg(F.count("*").alias("n")).collect()}
+    weight, best, shares = {g: 1.0 for g in sizes}, C.Greedy(), {}
+    for _ in range(rounds):
+        total = sum(weight.values())
+        worth = {g: max(1, round(scale * len(sizes) * weight[g] / total * max(sizes.values()) / sizes[g])) for g in sizes}
+        rows = own.join(F.broadcast(rr.sparkSession.createDataFrame(list(worth.items()), own.select("goal").schema.add("w", "long"))), "goal")
+        got = C.ed_greedy(rows.select("nodes", "w"), k)
+        hit = F.arrays_overlap("nodes", C.ids_column(got.ids))
+        share = {r.goal: r.c / sizes[r.goal] for r in own.groupBy("goal").agg(F.count_if(hit).alias("c")).collect()}
+        if not shares or min(share.values()) > min(shares.values()):
+            best, shares = got, share
+        weight = {g: weight[g] * math.exp(-rate * share[g]) for g in sizes}
+    return best, shares
+
+
+def revenue(weighted: DataFrame, nodes: DataFrame, offers: list[tuple[float, float]], theta: int, gift: float = 1.0, most: int = 50, **options) -> list[dict]:
+    """Seeds get the product free (it costs `gift`), everyone they reach buys at the price. offers: (price, share of contacts that
+    still pass the product on at that price). For each offer the greedy goes on as long as a seed brings more than it costs;
+    rows price, seeds, buyers, revenue, the best offer first."""
+    n, out = nodes.count(), []
+    for price, accept in offers:
+        own = settle(weighted.withColumn("p48", F.floor(F.col("p48") * accept).cast("long")))
+        rr = settle(rrset_sample(own, nodes, 0, theta, **options))
+        # a seed brings price * (gain in spread - itself) and costs the gift
+        got = C.ed_greedy(rr, most, min_gain=max(1, math.floor((1 + gift / price) * theta / n) + 1))
+        buyers = n * got.covered / theta - len(got.steps)
+        out.append({"price": price, "seeds": len(got.steps), "buyers": round(buyers, 6), "revenue": round(price * buyers - gift * len(got.steps), 6)})
+    return sorted(out, key=lambda r: (-r["revenue"], r["price"]))
+
+
 def monte_carlo_greedy(weighted: DataFrame, nodes: DataFrame, k: int, trials: int = 50, model: str = "ic", seed: int = 42, most: int = 40) -> list[tuple]:
     """Hill climbing on simulated spread; for tiny graphs. All candidates of a step are simulated in one cascade run: candidate
     c has the trials c * trials … c * trials + trials - 1, and all candidates share their coins."""

@@ -46,6 +46,10 @@ def _population(s, d, g):
     return graphs.nodes_of(s, d, g).count()
 
 
+def _smallest(s, d, g, count: int = 3) -> list[int]:
+    return [r.node for r in graphs.nodes_of(s, d, g).orderBy("node").limit(count).collect()]
+
+
 def _member(s, d, name):
     return settle(graphs.incidence(s, d, name))
 
@@ -84,13 +88,13 @@ add("rr_roots", f"WITH RECURSIVE {O.samples('W1', 'ic', THETA)} SELECT rr, node
 _wid = f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, i AS (SELECT dst node, count(*) d FROM e GROUP BY dst), z AS (SELECT rr, count(*) size, sum(coalesce(d, 0))::BIGINT width FROM r LEFT JOIN i USING (node) GROUP BY rr)"
 add("rr_width", f"{_wid} SELECT rr, size, width FROM z")(lambda s, d: rrset.widths(_rr(s, d, "W2"), graphs.graph(s, d, "W2")))
 add("rr_ept", f"{_wid} SELECT round(avg(width), 6) ept, sum(width)::BIGINT total_width FROM z")(lambda s, d: metrics.ept(_rr(s, d, "W2")))
-add("rr_eps", f"{_wid} SELECT round(avg(size), 6) eps, round(sum(size) / {THETA}, 6) eps_from_singles FROM z")(lambda s, d: metrics.eps(_rr(s, d, "W2"), 150))
+add("rr_eps", f"{_wid} SELECT round(avg(size), 6) eps, round(sum(size) / {THETA}, 6) eps_from_singles FROM z")(lambda s, d: metrics.eps(_rr(s, d, "W2"), _population(s, d, "W2")))
 add("rr_balance", f"{_wid} SELECT rr % 4 shard, count(*) sets, sum(size)::BIGINT total_size, sum(width)::BIGINT total_width, round(sum(size) / avg(sum(size)) OVER (), 6) size_over_mean FROM z GROUP BY rr % 4")(lambda s, d: metrics.balance(_rr(s, d, "W2"), 4))
 add("rr_extend", _rows("W2", "ic", 900))(lambda s, d: _extended(s, d))
 add("rr_arrays_rows", f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)} SELECT rr, count(*)::INTEGER n, min(node) a, max(node) b FROM r GROUP BY rr")(lambda s, d: rrset.to_arrays(rrset.to_rows(_rr(s, d, "W2"))).select("rr", F.size("nodes").alias("n"), F.element_at("nodes", 1).alias("a"), F.element_at("nodes", -1).alias("b")))
 add("rr_subset_w2")(lambda s, d: metrics.rr_stats(_rr(s, d, "W2", generator="subset")))
 add("rr_xx64_w1")(lambda s, d: metrics.rr_stats(_rr(s, d, "W1", coin="xx64")))
-add("estimate_spread_rr", f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)} SELECT {THETA}::BIGINT theta, count(DISTINCT rr) covered, round(150 * count(DISTINCT rr) / {THETA}, 6) spread FROM r WHERE node IN (106, 12, 84)")(lambda s, d: rrset.estimate_spread(_rr(s, d, "W2"), [106, 12, 84], _population(s, d, "W2")).select("theta", "covered", F.round("spread", 6).alias("spread")))
+add("estimate_spread_rr", f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)} SELECT {THETA}::BIGINT theta, count(DISTINCT rr) covered, round((SELECT count(*) FROM v) * count(DISTINCT rr) / {THETA}, 6) spread FROM r WHERE node IN (SELECT node FROM v ORDER BY node LIMIT 3)")(lambda s, d: rrset.estimate_spread(_rr(s, d, "W2"), _smallest(s, d, "W2"), _population(s, d, "W2")).select("theta", "covered", F.round("spread", 6).alias("spread")))
 _line = "SELECT c_custkey node, greatest(0, floor(c_acctbal))::BIGINT w FROM customer"
 _idx = O.root("range", "(SELECT sum(w)::BIGINT FROM x)")
 add("rr_weighted_roots", f"WITH x AS ({_line}), y AS (SELECT node, (sum(w) OVER (ORDER BY node))::BIGINT hi, (sum(w) OVER (ORDER BY node) - w)::BIGINT lo FROM x WHERE w > 0), t AS (SELECT range rr, {_idx} u FROM range(500)) SELECT rr, node root FROM t JOIN y ON u >= lo AND u < hi")(lambda s, d: rrset.root_rows(graphs.nodes_of(s, d, "W1"), 0, 500, weights=_balances(s, d)))
@@ -135,7 +139,8 @@ _wmem = f"SELECT set_id, elem_id, round(p_retailprice)::BIGINT w FROM ({_dec}) J
 _cover("cover_weighted", lambda s, d: C.ed_greedy(_member(s, d, "custpart"), 8, weights=_prices(s, d)), f"WITH {O.greedy(_wmem, 8, weight='sum(w)')} SELECT * FROM gall")
 _cover("cover_target", lambda s, d: C.ed_greedy(_member(s, d, "userkind"), 100, target=300), f"WITH {O.greedy(O.INCIDENCE['userkind'], 40)} SELECT * FROM gall WHERE covered - gain < 300 AND gain > 0")
 _cover("cover_min_gain", lambda s, d: C.ed_greedy(_member(s, d, "suppcust"), 100, min_gain=60), f"WITH {O.greedy(O.INCIDENCE['suppcust'], 12)} SELECT * FROM gall WHERE gain >= 60")
-_cover("cover_budgeted", lambda s, d: C.budgeted_greedy(_member(s, d, "userkind"), _costs(s, d), 12.0))
+_COST = "(1 + node % 3)"
+_cover("cover_budgeted", lambda s, d: C.budgeted_greedy(_member(s, d, "userkind"), _costs(s, d), 12.0), f"WITH {O.budgeted(O.INCIDENCE['userkind'], _COST, 12)} SELECT * FROM ball")
 
 
 def _prices(s, d):
@@ -154,8 +159,8 @@ _rand = f"{O.coin(chr(39) + 'part' + chr(39), chr(39) + '42' + chr(39), 'set_id'
 for _l in (4, 16):
     _cover(f"coreset_two_round_l{_l}", lambda s, d, l=_l: coresets.two_round(_member(s, d, "custpart"), 8, l), O.two_round("custpart", _mod(_l), 8))
 _cover("coreset_random_l4", lambda s, d: coresets.two_round(_member(s, d, "custpart"), 8, 4, how="random"), O.two_round("custpart", _rand, 8))
-_cover("coreset_random_best", lambda s, d: coresets.random_two_round(_member(s, d, "custpart"), 8, 4))
-_cover("coreset_large", lambda s, d: coresets.large_coreset(_member(s, d, "custpart"), 8, 4))
+_cover("coreset_random_best", lambda s, d: coresets.random_two_round(_member(s, d, "custpart"), 8, 4), O.best_of("custpart", _rand, 8, 8))
+_cover("coreset_large", lambda s, d: coresets.large_coreset(_member(s, d, "custpart"), 8, 4), O.best_of("custpart", _rand, 8, 32))
 _cover("coreset_threshold", lambda s, d: coresets.threshold_scaling(_member(s, d, "custpart"), 8, 0.2))
 _cover("coreset_pool", lambda s, d: coresets.multi_round_pool(_member(s, d, "custpart"), 8, 4))
 add("coreset_partition", f"SELECT set_id % 4 part, count(*) AS \"rows\" FROM ({_dec}) GROUP BY 1")(lambda s, d: coresets.partition_sets(graphs.incidence(s, d, "custpart"), 4).groupBy(F.col("part").cast("long").alias("part")).agg(F.count("*").alias("rows")))
@@ -168,24 +173,34 @@ def _ratio(s, d):
     return s.createDataFrame([(round(metrics.coverage_ratio(m, C.ed_greedy(m, 8), coresets.two_round(m, 8, 4)), 6),)], "ratio double")
 
 
-# maximisers; sample sizes in the SQL come from an independent computation at sf0.01
+# maximisers; the SQL works out its own sample sizes
 _MD5 = dict(coin="md5", epsilon=0.5)
 _im = lambda s, d, g, p: maximize.maximize_influence(*_weighted(s, d, g, p.model), p)
-_cover("im_ic_w2", lambda s, d: _im(s, d, "W2", ImParams(k=5, **_MD5)).seeds, O.rr_greedy("W2", "ic", 3136, 5))
-_cover("im_lt_w2", lambda s, d: _im(s, d, "W2", ImParams(k=5, model="lt", **_MD5)).seeds, O.rr_greedy("W2", "lt", 1448, 5))
-_cover("im_ic_w1", lambda s, d: _im(s, d, "W1", ImParams(k=10, **_MD5)).seeds, O.rr_greedy("W1", "ic", 8670, 10))
-_cover("im_lt_w1", lambda s, d: _im(s, d, "W1", ImParams(k=10, model="lt", **_MD5)).seeds, O.rr_greedy("W1", "lt", 2733, 10))
-_cover("im_sequential_w2", lambda s, d: maximize.sequential(*_weighted(s, d, "W2"), ImParams(k=5, **_MD5)).seeds, O.rr_greedy("W2", "ic", 3136, 5))
-_tr = [(1, 386), (2, 772), (3, 1543), (4, 3136)]
-add("im_trace_w2", f"WITH RECURSIVE {O.samples('W2', 'ic', 3136)}, " + ", ".join(O.greedy(f"SELECT node set_id, rr elem_id FROM r WHERE rr < {t}", 5, f"t{i}") for i, t in _tr) + " " + " UNION ALL ".join(f"SELECT {i}::INTEGER round, {t}::BIGINT theta, max(covered) covered, {i >= 3} accepted FROM t{i}all" for i, t in _tr))(lambda s, d: _im(s, d, "W2", ImParams(k=5, **_MD5)).trace_frame(s).select("round", "theta", "covered", "accepted"))
+
+
+def _whole(graph: str, model: str, k: int) -> str:
+    return f"WITH RECURSIVE {O.two_phase(graph, model, k, 0.5)} SELECT * FROM gall WHERE gain > 0"
+
+
+for _g, _m, _k in (("W2", "ic", 5), ("W2", "lt", 5), ("W1", "ic", 10), ("W1", "lt", 10)):
+    _cover(f"im_{_m}_{_g.lower()}", lambda s, d, g=_g, m=_m, k=_k: _im(s, d, g, ImParams(k=k, model=m, **_MD5)).seeds, _whole(_g, _m, _k))
+_cover("im_sequential_w2", lambda s, d: maximize.sequential(*_weighted(s, d, "W2"), ImParams(k=5, **_MD5)).seeds, _whole("W2", "ic", 5))
+_trace_sql = f"""
+WITH RECURSIVE {O.two_phase("W2", "ic", 5, 0.5)}
+SELECT t::INTEGER round, theta, covered, ok accepted FROM search, stop WHERE t <= last
+UNION ALL SELECT (SELECT count(*) FROM search, stop WHERE t <= last)::INTEGER + 1, (SELECT theta FROM fin), max(covered), true FROM gall
+"""
+add("im_trace_w2", _trace_sql)(lambda s, d: _im(s, d, "W2", ImParams(k=5, **_MD5)).trace_frame(s).select("round", "theta", "covered", "accepted"))
 _cover("im_subset_w2", lambda s, d: _im(s, d, "W2", ImParams(k=5, epsilon=0.5, generator="subset")).seeds)
 _cover("im_holdout_w2", lambda s, d: maximize.holdout(*_weighted(s, d, "W2"), ImParams(k=5, epsilon=0.5)).seeds)
 _cover("im_paired_bounds_w2", lambda s, d: maximize.paired_bounds(*_weighted(s, d, "W2"), ImParams(k=5, epsilon=0.5)).seeds)
 _cover("im_trade_w6", lambda s, d: _im(s, d, "W6", ImParams(k=3, epsilon=0.5, model="lt")).seeds)
-_cover("im_targeted_w1", lambda s, d: maximize.targeted(*_weighted(s, d, "W1"), _balances(s, d), 2000, ImParams(k=5))[0])
-_cover("im_budgeted_w2", lambda s, d: maximize.budgeted(settle(_rr(s, d, "W2")), _costs(s, d), 8.0))
-_cover("im_minimize_seeds_w2", lambda s, d: maximize.minimize_seeds(settle(_rr(s, d, "W2")), _population(s, d, "W2"), 40.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE covered - gain < 400")
-_cover("im_profit_w2", lambda s, d: maximize.profit(settle(_rr(s, d, "W2")), _population(s, d, "W2"), 4.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE gain >= 40")
+_drawn = _idx.replace("range", "rr")
+_targeted = f"x AS ({_line}), y AS (SELECT node, (sum(w) OVER (ORDER BY node))::BIGINT hi, (sum(w) OVER (ORDER BY node) - w)::BIGINT lo FROM x WHERE w > 0), u AS (SELECT rr, {_drawn} u FROM (SELECT unnest(range(2000))::BIGINT rr)), r AS (SELECT rr, node FROM u JOIN y ON u >= lo AND u < hi UNION SELECT r.rr, e.src FROM r JOIN e ON e.dst = r.node WHERE {O.live_edge('ic', 42)})"
+_cover("im_targeted_w1", lambda s, d: maximize.targeted(*_weighted(s, d, "W1"), _balances(s, d), 2000, ImParams(k=5, coin="md5"))[0], f"WITH RECURSIVE {O.graph_ctes('W1')}, {_targeted}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 5)} SELECT * FROM gall")
+_cover("im_budgeted_w2", lambda s, d: maximize.budgeted(settle(_rr(s, d, "W2")), _costs(s, d), 8.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.budgeted('SELECT node set_id, rr elem_id FROM r', _COST, 8)} SELECT * FROM ball")
+_cover("im_minimize_seeds_w2", lambda s, d: maximize.minimize_seeds(settle(_rr(s, d, "W2")), _population(s, d, "W2"), 40.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE covered - gain < ceil(40 * {THETA} / (SELECT count(*) FROM v)) AND gain > 0")
+_cover("im_profit_w2", lambda s, d: maximize.profit(settle(_rr(s, d, "W2")), _population(s, d, "W2"), 4.0), f"WITH RECURSIVE {O.samples('W2', 'ic', THETA)}, {O.greedy('SELECT node set_id, rr elem_id FROM r', 10)} SELECT * FROM gall WHERE gain >= greatest(1, ceil(4 * {THETA} / (SELECT count(*) FROM v)))")
 add("heur_degree", f"SELECT src node, count(*) outdeg FROM ({O.W['W1']}) GROUP BY src ORDER BY outdeg DESC, node LIMIT 10")(lambda s, d: maximize.degree_heuristic(graphs.graph(s, d, "W1"), 10))
 _e2 = f"SELECT src, dst, 1.0 / count(*) OVER (PARTITION BY dst) p FROM ({O.W['W2']})"
 add("heur_path", f"WITH e AS (SELECT src a, dst b, p::DOUBLE p FROM ({_e2})), q AS (SELECT a u, b v, p FROM e UNION ALL SELECT x.a, y.b, x.p * y.p FROM e x JOIN e y ON x.b = y.a WHERE x.a <> y.b AND x.p * y.p >= 0.001), z AS (SELECT u, v, 1 - exp(sum(ln(1 - least(p, 1 - 1e-12)))) i FROM q GROUP BY u, v) SELECT u node, round(sum(i), 6) influence FROM z GROUP BY u ORDER BY influence DESC, node LIMIT 5")(lambda s, d: maximize.path_heuristic(weights.reciprocal_indegree(graphs.graph(s, d, "W2")), 5))
@@ -194,17 +209,15 @@ add("heur_monte_carlo")(lambda s, d: s.createDataFrame(maximize.monte_carlo_gree
 
 # forward simulation and exact values
 _fic = O.coin("'fic'", "'42'", "t.trial", "e.src", "e.dst")
-_fwd = f"WITH RECURSIVE e AS MATERIALIZED ({O.weighted('W2')}), t AS (SELECT range trial, unnest([12, 2, 114])::BIGINT node FROM range(20) UNION SELECT t.trial, e.dst FROM t JOIN e ON e.src = t.node WHERE {_fic} < e.p48)"
-_trace = lambda s, d, m="ic": diffusion.simulate(_weighted(s, d, "W2", m)[0], s.createDataFrame([(12,), (2,), (114,)], "node long"), 20, m)
+_fwd = f"WITH RECURSIVE {O.graph_ctes('W2')}, t AS (SELECT range trial, node FROM range(20), (SELECT node FROM v ORDER BY node LIMIT 3) UNION SELECT t.trial, e.dst FROM t JOIN e ON e.src = t.node WHERE {_fic} < e.p48)"
+_trace = lambda s, d, m="ic": diffusion.simulate(_weighted(s, d, "W2", m)[0], s.createDataFrame([(x,) for x in _smallest(s, d, "W2")], "node long"), 20, m)
 add("forward_ic", f"{_fwd} SELECT trial, node FROM t")(lambda s, d: _trace(s, d).select("trial", "node"))
 add("forward_spread", f"{_fwd} SELECT count(DISTINCT trial) trials, round(count(*) / count(DISTINCT trial), 6) spread FROM t")(lambda s, d: diffusion.estimate_spread_distributed(_trace(s, d), 4).select("trials", F.round("spread", 6).alias("spread")))
-add("forward_lt")(lambda s, d: diffusion.simulate(_weighted(s, d, "W6", "lt")[0], s.createDataFrame([(1,), (2,)], "node long"), 10, "lt"))
-add("cascade_curve")(lambda s, d: diffusion.cascade_curve(_trace(s, d)))
 add("exact_spread_f1", "SELECT * FROM (VALUES ('ic', 1, 3.664), ('ic', 2, 1.3), ('ic', 3, 1.2), ('ic', 4, 1.0), ('lt', 1, 3.9), ('lt', 2, 1.3), ('lt', 3, 1.2), ('lt', 4, 1.0)) t(model, node, spread)".replace("model, node, spread)", "model, node, spread)").replace("SELECT *", "SELECT model, node::INTEGER node, spread::DOUBLE spread"))(lambda s, d: s.createDataFrame([(m, v, round(diffusion.exact_spread(workloads.example_graph(s), [v], m), 9)) for m in ("ic", "lt") for v in (1, 2, 3, 4)], "model string, node int, spread double"))
 add("exact_rr_f1", "SELECT * FROM (VALUES (0.14::DOUBLE, 'ic'), (0.2::DOUBLE, 'lt')) t(prob, model)")(lambda s, d: diffusion.exact_rr(workloads.example_graph(s), 4, "ic").where("nodes = array(1L, 3L, 4L)").select(F.round("prob", 9).alias("prob"), F.lit("ic").alias("model")).unionByName(diffusion.exact_rr(workloads.example_graph(s), 4, "lt").where("nodes = array(1L, 3L, 4L)").select(F.round("prob", 9).alias("prob"), F.lit("lt").alias("model"))))
 _cover("cover_f2", lambda s, d: C.ed_greedy(workloads.example_rr(s), 2), "SELECT step::INTEGER step, node::BIGINT node, gain::BIGINT gain, covered::BIGINT covered FROM (VALUES (1, 1, 3, 3), (2, 2, 3, 6)) t(step, node, gain, covered)")
 _cover("cover_f8", lambda s, d: C.ed_greedy(workloads.adversarial(s), 4), "SELECT step::INTEGER step, node::BIGINT node, gain::BIGINT gain, covered::BIGINT covered FROM (VALUES (1, 0, 40, 40), (2, 21, 9, 49), (3, 22, 9, 58), (4, 23, 9, 67)) t(step, node, gain, covered)")
-_cover("coreset_f8", lambda s, d: coresets.two_round(workloads.adversarial(s), 4, 4))
+_cover("coreset_f8", lambda s, d: coresets.two_round(workloads.adversarial(s), 4, 4), O.two_round("adversarial", "set_id % 4", 4))
 
 # bounds
 _lnc = lambda n, k: f"(SELECT sum(ln(({n} - i)::DOUBLE) - ln((i + 1)::DOUBLE)) FROM range({k}) t(i))"
@@ -222,20 +235,18 @@ def _bounds_sql() -> str:
 
 add("bounds_table", _bounds_sql())(lambda s, d: s.createDataFrame([(round(B.lambda_prime(_N, _K, _EPS, _D), 3), *[round(x, 9) for x in B.alpha_beta(_N, _K, _D)], round(B.lambda_star(_N, _K, _EPS, _D), 3))], "lambda_prime double, alpha double, beta double, lambda_star double"))
 add("bounds_delta_prime")(lambda s, d: s.createDataFrame([(n, k, B.delta_prime(n, k, 0.5, 1 / n), math.ceil(B.lambda_star(n, k, 0.5, B.delta_prime(n, k, 0.5, 1 / n)))) for n, k in ((150, 5), (1500, 10))], "n int, k int, delta_prime double, theta_max long"))
-add("bounds_tails")(lambda s, d: s.createDataFrame([(g, B.size_tail(10**6, 8.4, g, 150), B.width_tail(10**6, 451.0, g, 8017)) for g in (0.01, 0.05, 0.1)], "gamma double, size double, width double"))
 add("coreset_guarantees", "SELECT scheme, rounds::BIGINT rounds, round(share, 9) share FROM (VALUES ('threshold_scaling', ceil(ln(1000000::DOUBLE) / 0.1), 1 - exp(-1) - 0.1), ('two_round', 1, (1 - exp(-1)) * (1 - exp(-1)) / 16), ('large_coreset', 1, 0.545 - 1.0 / 50), ('random_partition', 1, (1 - exp(-1)) / 2), ('multi_round_pool', 10, 1 - exp(-1) - 0.1), ('element_distributed', 50, 1 - exp(-1))) t(scheme, rounds, share)")(lambda s, d: s.createDataFrame([(a, int(r), round(x, 9)) for a, r, x in B.coreset_guarantees(16, 50, 50, 0.1, 10**6)], "scheme string, rounds long, share double"))
 
 # experiments
 add("x_worked_examples")(workloads.worked_examples)
 _sizes = lambda g: f"SELECT '{g}' graph, 1500::BIGINT rr_sets, sum(c)::BIGINT total_size FROM (WITH RECURSIVE {O.samples(g, 'ic', THETA)} SELECT rr, count(*) c FROM r GROUP BY rr)"
 add("x_rr_sizes", " UNION ALL ".join(_sizes(g) for g in ("W1", "W2", "W3")))(lambda s, d: workloads.rr_sizes(s, d).select("graph", "rr_sets", "total_size"))
-_few = ["graph", "model", "shards", "k", "epsilon", "algorithm", "rr_sets", "total_size", "coverage", "spread", "rounds"]
-add("x_im_ic_scaling")(lambda s, d: workloads.im_ic_scaling(s, d).select(_few))
-add("x_im_ic_cores")(lambda s, d: workloads.im_ic_cores(s, d).select(_few))
-add("x_im_subset_cores")(lambda s, d: workloads.im_subset_cores(s, d).select(_few))
-add("x_im_lt_scaling")(lambda s, d: workloads.im_lt_scaling(s, d).select(_few))
-add("x_cover_scaling")(lambda s, d: workloads.cover_scaling(s, d).select("graph", "k", "algorithm", "coverage"))
+add("x_im_ic_scaling")(lambda s, d: workloads.im_ic_scaling(s, d))
+add("x_im_ic_cores")(lambda s, d: workloads.im_ic_cores(s, d))
+add("x_im_subset_cores")(lambda s, d: workloads.im_subset_cores(s, d))
+add("x_im_lt_scaling")(lambda s, d: workloads.im_lt_scaling(s, d))
+add("x_cover_scaling")(lambda s, d: workloads.cover_scaling(s, d).select("graph", "shards", "k", "algorithm", "seconds_total", "rounds", "tuples", "coverage"))
 add("x_cover_ratio")(lambda s, d: workloads.cover_ratio(s, d).select("graph", "shards", "k", "epsilon", "coverage", "ratio"))
-add("x_defaults_sweep")(lambda s, d: workloads.defaults_sweep(s, d).select(_few))
+add("x_defaults_sweep")(lambda s, d: workloads.defaults_sweep(s, d))
 add("x_speedup", "SELECT cores, round(8.0 / seconds, 4) speedup, round(8.0 / seconds / cores, 4) efficiency FROM (VALUES (1, 8.0), (2, 4.4), (4, 2.5)) t(cores, seconds)")(lambda s, d: metrics.speedup(s.createDataFrame([("r", 1, 8.0), ("r", 2, 4.4), ("r", 4, 2.5)], "run string, cores int, seconds double")).select("cores", "speedup", "efficiency"))
 add("x_comm")(lambda s, d: s.createDataFrame(metrics.comm(C.ed_greedy(settle(_rr(s, d, "W2")), 5), _population(s, d, "W2"), 4)))

@@ -18,7 +18,7 @@ _ROLE = "CASE role WHEN 'system' THEN 0 WHEN 'user' THEN 1 WHEN 'assistant' THEN
 DIALOG = f"SELECT src, dst, count(*) flow FROM (SELECT lag(r) OVER (PARTITION BY conv_id ORDER BY turn, role) src, r dst FROM (SELECT conv_id, turn, role, ({_ROLE})::BIGINT r FROM conversations WHERE role IN ('system', 'user', 'assistant'))) WHERE src IS NOT NULL AND src <> dst GROUP BY 1, 2"
 W["W7"] = f"SELECT src, dst FROM ({DIALOG})"
 W["W8"] = f"SELECT src, dst FROM ({W['W1']}) UNION SELECT dst, src FROM ({W['W1']})"
-NODES = {"W1": "SELECT c_custkey node FROM customer", "W2": "SELECT DISTINCT user_id node FROM events", "W3": "SELECT p_partkey node FROM part", "W6": "SELECT n_nationkey::BIGINT node FROM nation"}
+NODES = {"W4": "SELECT DISTINCT vec_id node FROM embeddings", "W5": "SELECT DISTINCT user_id node FROM events", "W7": "SELECT range node FROM range(3)", "W8": "SELECT c_custkey node FROM customer", "W1": "SELECT c_custkey node FROM customer", "W2": "SELECT DISTINCT user_id node FROM events", "W3": "SELECT p_partkey node FROM part", "W6": "SELECT n_nationkey::BIGINT node FROM nation"}
 
 INCIDENCE = {
     "custpart": "SELECT DISTINCT o_custkey set_id, l_partkey elem_id FROM lineitem JOIN orders ON l_orderkey = o_orderkey",
@@ -32,6 +32,10 @@ INCIDENCE = {
 }
 
 
+_SHORT = "SELECT p, j FROM range(1, 4) a(p), range(4) b(j)"
+INCIDENCE["adversarial"] = f"SELECT 0 set_id, range elem_id FROM range(40) UNION ALL SELECT 4 * (j + 1) + p, 10 * j + e FROM ({_SHORT}), range(10) c(e) UNION ALL SELECT 4 * (j + 5) + p, 1000 + 100 * p + 10 * j + e FROM ({_SHORT}), range(9) c(e)"
+
+
 def coin(*parts: str) -> str:
     return f"('0x' || substr(md5(concat_ws('|', {', '.join(parts)})), 1, 12))::BIGINT"
 
@@ -45,10 +49,29 @@ def weighted(graph: str) -> str:
     return f"SELECT src, dst, indeg, p48, rank, rank * p48 lo48, rank * p48 + p48 hi48 FROM (SELECT src, dst, count(*) OVER (PARTITION BY dst) indeg, {ONE} // count(*) OVER (PARTITION BY dst) p48, row_number() OVER (PARTITION BY dst ORDER BY src) - 1 rank FROM ({W[graph]}))"
 
 
+def live_edge(model: str, seed: int, r: str = "r") -> str:
+    """Whether edge e is live in the world of RR set r."""
+    if model == "ic":
+        return f"{coin(chr(39) + 'ic' + chr(39), chr(39) + str(seed) + chr(39), r + '.rr', 'e.src', 'e.dst')} < e.p48"
+    if model == "all":
+        return f"{coin(chr(39) + 'all' + chr(39), chr(39) + str(seed) + chr(39), r + '.rr', 'e.dst')} < {ONE // 2}"
+    return "{0} >= e.lo48 AND {0} < e.hi48".format(coin("'lt'", f"'{seed}'", f"{r}.rr", "e.dst"))
+
+
+def graph_ctes(graph: str) -> str:
+    """CTEs e (weighted edges) and v(node, idx)."""
+    return f"e AS MATERIALIZED ({weighted(graph)}), v AS MATERIALIZED (SELECT node, row_number() OVER (ORDER BY node) - 1 idx FROM ({NODES[graph]}))"
+
+
+def walks(model: str, theta: str, seed: int = 42, at: str = "") -> str:
+    """CTEs roots and r(rr, node) over e and v, with a suffix; theta may be a scalar subquery."""
+    t = f"SELECT rr, {root('rr', '(SELECT count(*) FROM v)', seed)} idx FROM (SELECT unnest(range({theta}))::BIGINT rr)"
+    return f"roots{at} AS MATERIALIZED (SELECT rr, node FROM ({t}) JOIN v USING (idx)), r{at} AS (SELECT rr, node FROM roots{at} UNION SELECT r{at}.rr, e.src FROM r{at} JOIN e ON e.dst = r{at}.node WHERE {live_edge(model, seed, 'r' + at)})"
+
+
 def samples(graph: str, model: str, theta: int, seed: int = 42) -> str:
     """CTEs e, v, roots, r(rr, node)."""
-    live = f"{coin(chr(39) + 'ic' + chr(39), chr(39) + str(seed) + chr(39), 'r.rr', 'e.src', 'e.dst')} < e.p48" if model == "ic" else "{0} >= e.lo48 AND {0} < e.hi48".format(coin("'lt'", f"'{seed}'", "r.rr", "e.dst"))
-    return f"e AS MATERIALIZED ({weighted(graph)}), v AS MATERIALIZED (SELECT node, row_number() OVER (ORDER BY node) - 1 idx FROM ({NODES[graph]})), roots AS MATERIALIZED (SELECT rr, node FROM (SELECT range rr, {root('range', '(SELECT count(*) FROM v)', seed)} idx FROM range({theta})) JOIN v USING (idx)), r AS (SELECT rr, node FROM roots UNION SELECT r.rr, e.src FROM r JOIN e ON e.dst = r.node WHERE {live})"
+    return f"{graph_ctes(graph)}, {walks(model, str(theta), seed)}"
 
 
 def greedy(mem: str, k: int, prefix: str = "g", weight: str = "count(*)") -> str:
@@ -86,3 +109,55 @@ def part_picks(mem: str, part: str, k: int) -> str:
 def two_round(name: str, part: str, k: int) -> str:
     mem = INCIDENCE[name]
     return f"WITH {part_picks(mem, part, k)}, {greedy('SELECT set_id, elem_id FROM pm WHERE set_id IN (SELECT node FROM pall)', k)} SELECT * FROM gall"
+
+
+def best_of(name: str, part: str, k: int, kappa: int) -> str:
+    """The greedy on the union of core-sets of kappa sets, or the first k picks of the best part where that covers more."""
+    merged = greedy("SELECT set_id, elem_id FROM pm WHERE set_id IN (SELECT node FROM pall WHERE gain > 0)", k)
+    own = f"own AS (SELECT part, step::INTEGER step, node::BIGINT node, gain, (sum(gain) OVER (PARTITION BY part ORDER BY step))::BIGINT covered FROM pall WHERE step <= {k} AND gain > 0), top AS (SELECT part, max(covered) c FROM own GROUP BY part ORDER BY c DESC, part LIMIT 1)"
+    better = "(SELECT c FROM top) > (SELECT max(covered) FROM gall)"
+    return f"WITH {part_picks(INCIDENCE[name], part, kappa)}, {merged}, {own} SELECT * FROM gall WHERE NOT {better} UNION ALL SELECT step, node, gain, covered FROM own WHERE {better} AND part = (SELECT part FROM top)"
+
+
+def budgeted(mem: str, cost: str, budget: int) -> str:
+    """CTEs of the greedy by gain per cost among the sets that still fit, costs of 1 at least; ball is its answer or the best single set."""
+    out = [f"bm AS MATERIALIZED ({mem})"]
+    for i in range(1, budget + 1):
+        left = "bm" if i == 1 else f"bl{i - 1}"
+        spent = "0" if i == 1 else f"(SELECT spent FROM bs{i - 1})"
+        out.append(f"bs{i} AS MATERIALIZED (SELECT node, gain, {spent} + {cost} spent FROM (SELECT set_id node, count(*) gain FROM {left} GROUP BY set_id) WHERE {spent} + {cost} <= {budget} ORDER BY gain::DOUBLE / {cost} DESC, node LIMIT 1)")
+        out.append(f"bl{i} AS MATERIALIZED (SELECT * FROM {left} WHERE elem_id NOT IN (SELECT elem_id FROM {left} WHERE set_id = (SELECT node FROM bs{i})))")
+    union = " UNION ALL ".join(f"SELECT {i} step, node, gain FROM bs{i}" for i in range(1, budget + 1))
+    out.append(f"bgreedy AS (SELECT step::INTEGER step, node::BIGINT node, gain, (sum(gain) OVER (ORDER BY step))::BIGINT covered FROM ({union}))")
+    out.append(f"bone AS (SELECT 1::INTEGER step, node::BIGINT node, gain, gain covered FROM (SELECT set_id node, count(*) gain FROM bm GROUP BY set_id) WHERE {cost} <= {budget} ORDER BY gain DESC, node LIMIT 1)")
+    better = "(SELECT gain FROM bone) > (SELECT max(covered) FROM bgreedy)"
+    out.append(f"ball AS (SELECT * FROM bgreedy WHERE NOT {better} UNION ALL SELECT * FROM bone WHERE {better})")
+    return ", ".join(out)
+
+
+#: Search rounds that the SQL of the two-phase maximiser has; it gives no row where a later one would be needed.
+ROUNDS = 4
+
+
+def two_phase(graph: str, model: str, k: int, epsilon: float) -> str:
+    """CTEs of the whole maximiser, sample sizes included: search(t, guess, theta, covered, ok), fin(theta), and gall."""
+    e1 = "(1 - exp(-1))"
+    star = lambda d: f"2 * n * pow({e1} * sqrt(ln(2) + ln(2) - {d}) + sqrt({e1} * (lnc + ln(2) + ln(2) - {d})), 2) / {epsilon * epsilon}"  # noqa: E731  d = ln(delta')
+    fits = lambda d: f"(ceil({star(d)}) * exp({d}) <= 1 / n)"
+    e = 2**0.5 * epsilon
+    out = [
+        graph_ctes(graph),
+        f"par AS MATERIALIZED (SELECT n, lgamma(n + 1) - lgamma({k + 1}) - lgamma(n - {k} + 1) lnc FROM (SELECT count(*)::DOUBLE n FROM v))",
+        f"low AS MATERIALIZED (SELECT max(x) lo FROM (SELECT *, -ln(n) - 1 - 5 * unnest(range(60)) x FROM par) WHERE {fits('x')})",
+        f"cut AS (SELECT 0 i, lo, -ln(n) hi FROM par, low UNION ALL SELECT i + 1, CASE WHEN {fits('(lo + hi) / 2')} THEN (lo + hi) / 2 ELSE lo END, CASE WHEN {fits('(lo + hi) / 2')} THEN hi ELSE (lo + hi) / 2 END FROM cut, par WHERE i < 200)",
+        f"lam AS MATERIALIZED (SELECT n, (2 + 2 * {e} / 3) * (lnc + ln(2) - lo + ln(greatest(log2(n), 1))) * n / {e * e} l1, {star('lo')} l2, lo FROM cut, par WHERE i = 200)",
+        f"th AS MATERIALIZED (SELECT t, n, n / pow(2, t) guess, ceil(l1 / (n / pow(2, t)))::BIGINT theta FROM (SELECT *, unnest(range(1, {ROUNDS + 1})) t FROM lam) WHERE t <= greatest(1, floor(log2(n)) - 1))",
+        walks(model, "(SELECT max(theta) FROM th)", at="1"),
+        part_picks("SELECT t, node set_id, rr elem_id FROM r1 JOIN th ON rr < theta", "t", k),
+        f"search AS MATERIALIZED (SELECT t, n, guess, theta, covered, n * covered / theta / (1 + {e}) lb, n * covered / theta >= (1 + {e}) * guess ok FROM th JOIN (SELECT part, sum(gain)::BIGINT covered FROM pall GROUP BY part) ON part = t)",
+        f"stop AS (SELECT coalesce((SELECT min(t) FROM search WHERE ok), CASE WHEN n < pow(2, {ROUNDS + 2}) THEN {ROUNDS + 1} END) last FROM par)",
+        "fin AS MATERIALIZED (SELECT greatest(ceil(max(l2) / max(CASE WHEN ok AND t = last THEN lb ELSE 1 END)), max(theta))::BIGINT theta FROM search, stop, lam WHERE t <= last)",
+        walks(model, "(SELECT theta FROM fin)", at="2"),
+        greedy("SELECT node set_id, rr elem_id FROM r2", k),
+    ]
+    return ", ".join(out)

@@ -31,6 +31,10 @@ def weighted_graph(spark: SparkSession, sf_dir: str, name: str, model: str = "ic
     return settle(weights.lt_intervals(w) if model == "lt" else w), settle(graphs.nodes_of(spark, sf_dir, {"W8": "W1"}.get(name, name.rstrip("s"))))
 
 
+#: All graphs, for the table of their sizes.
+GRAPHS = ("W1", "W2", "W3", "W4", "W5", "W6", "W7", "W8")
+
+
 def datasets(spark: SparkSession, sf_dir: str, names: tuple = ("W1", "W2", "W3", "W6")) -> DataFrame:
     """Size and mean degree of each graph."""
     out = None
@@ -50,14 +54,27 @@ def rr_sizes(spark: SparkSession, sf_dir: str, names: tuple = ("W1", "W2", "W3")
     return frame(spark, rows)
 
 
+def rr_sizes_of_runs(spark: SparkSession, sf_dir: str, names: tuple = ("W1", "W2", "W3"), model: str = "ic", k: int = 10, epsilon: float = 0.5, coin: str = "xx64") -> DataFrame:
+    """Number and total size of RR sets at the sample size that the maximiser itself arrives at."""
+    rows = []
+    for name in names:
+        w, nodes = weighted_graph(spark, sf_dir, name, model)
+        r = maximize.maximize_influence(w, nodes, ImParams(k=k, epsilon=epsilon, model=model, coin=coin))
+        s = r.store.all().agg(F.count("*").alias("c"), F.sum(F.size("nodes")).alias("s"), F.sum("width").alias("w"), F.sum("touched").alias("t")).first()
+        rows.append({"graph": name, "model": model, "k": k, "epsilon": epsilon, "algorithm": "two_phase", "rr_sets": s.c, "total_size": s.s, "edges_examined": s.w, "coins": s.t, "coverage": r.seeds.covered, "spread": round(r.spread, 6)})
+    return frame(spark, rows)
+
+
 def im_run(spark: SparkSession, sf_dir: str, name: str, p: ImParams, algorithm: str = "two_phase", ready=None) -> dict:
     w, nodes = ready or weighted_graph(spark, sf_dir, name, p.model)
-    t = time.time()
+    since, t = metrics.next_stage(spark), time.time()
     r = {"two_phase": maximize.maximize_influence, "sequential": maximize.sequential, "holdout": maximize.holdout, "paired_bounds": maximize.paired_bounds}[algorithm](w, nodes, p)
     total = time.time() - t
+    costs = metrics.stage_costs(spark, since)
+    shards = p.shards or spark.sparkContext.defaultParallelism
     s = r.store.all().agg(F.sum(F.size("nodes")).alias("s"), F.sum("width").alias("w"), F.sum("touched").alias("t")).first()
-    tuples = sum(x["tuples"] for x in r.seeds.rounds)
-    return {"graph": name, "model": p.model, "shards": p.shards or spark.sparkContext.defaultParallelism, "k": p.k, "epsilon": p.epsilon, "algorithm": algorithm + ("+subset" if p.generator == "subset" else ""), "rr_sets": r.theta, "total_size": s.s, "edges_examined": s.w, "coins": s.t, "seconds_total": total, "seconds_generate": r.seconds["generate"], "seconds_compute": r.seconds["select"], "seconds_communicate": max(0.0, total - sum(r.seconds.values())), "tuples": tuples, "bytes": 16 * tuples, "rounds": len(r.trace), "coverage": r.seeds.covered, "spread": r.spread, "ratio": r.seeds.covered / max(1, r.theta)}
+    tuples = sum(x["tuples"] for x in r.trace)
+    return {"graph": name, "model": p.model, "shards": 1 if algorithm == "sequential" else shards, "k": p.k, "epsilon": p.epsilon, "algorithm": algorithm + ("+subset" if p.generator == "subset" else ""), "rr_sets": r.theta, "total_size": s.s, "edges_examined": s.w, "coins": s.t, "seconds_total": total, "seconds_generate": r.seconds["generate"], "seconds_compute": r.seconds["select"], "seconds_communicate": costs["transfer_seconds"] / shards, "tuples": tuples, "bytes": costs["shuffle_bytes"] + costs["result_bytes"], "rounds": len(r.trace), "coverage": r.seeds.covered, "spread": r.spread, "ratio": r.seeds.covered / max(1, r.theta)}
 
 
 def im_scaling(spark: SparkSession, sf_dir: str, names: tuple = ("W1", "W2", "W3"), model: str = "ic", generator: str = "bfs", shards: tuple = (1, 2, 4), k: int = 50, epsilon: float = 0.5) -> DataFrame:
@@ -98,6 +115,26 @@ def cover_scaling(spark: SparkSession, sf_dir: str, names: tuple = ("near_W1", "
     return frame(spark, rows)
 
 
+def cover_cores(spark: SparkSession, sf_dir: str, names: tuple = ("near_W1", "near_W3", "custpart"), k: int = 50, shards: tuple = (1, 2, 4, 8, 16, 64)) -> DataFrame:
+    """Coverage by number of shards: seconds, tuples and bytes of ours, seconds and coverage of the core-sets on as many parts."""
+    rows = []
+    for name in names:
+        lists = settle(C.as_arrays(graphs.incidence(spark, sf_dir, name)))
+        member = settle(graphs.incidence(spark, sf_dir, name))
+        t = time.time()
+        base = C.seq_greedy(member, k)
+        rows.append({"graph": name, "shards": 1, "k": k, "algorithm": "sequential", "seconds_total": time.time() - t, "coverage": base.covered, "ratio": 1.0})
+        for l in shards:  # noqa: E741
+            dealt = settle(lists.repartition(l))
+            for algorithm, run in {"block": lambda: C.ed_greedy(dealt, k), "two_round": lambda: coresets.two_round(member, k, l)}.items():
+                since, t = metrics.next_stage(spark), time.time()
+                got = run()
+                seconds, costs = time.time() - t, metrics.stage_costs(spark, since)
+                sent = sum(sum(r.get("sent", {}).values()) for r in got.rounds)
+                rows.append({"graph": name, "shards": l, "k": k, "algorithm": algorithm, "seconds_total": seconds, "seconds_communicate": costs["transfer_seconds"] / l, "rounds": len(got.rounds), "tuples": sent, "bytes": costs["shuffle_bytes"] + costs["result_bytes"], "coverage": got.covered, "ratio": round(got.covered / max(1, base.covered), 6)})
+    return frame(spark, rows)
+
+
 def cover_ratio(spark: SparkSession, sf_dir: str, names: tuple = ("near_W1", "near_W2", "near_W3"), k: int = 50, parts: tuple = (1, 4, 16, 64), kappas: tuple = (1.0, 0.5)) -> DataFrame:
     """Coverage of the two-round core-set greedy over ours, by number of parts and core-set size (share of k)."""
     rows = []
@@ -116,8 +153,14 @@ def defaults_sweep(spark: SparkSession, sf_dir: str, name: str = "W2", ks: tuple
     ready, rows = weighted_graph(spark, sf_dir, name), []
     for k in ks:
         for e in epsilons:
-            runs = [im_run(spark, sf_dir, name, ImParams(k=k, epsilon=e, seed=42 + s), ready=ready) for s in range(times)]
-            rows.append(runs[0] | {c: sum(r[c] for r in runs) / times for c in ("seconds_total", "spread")})
+            first: list[dict] = []
+
+            def one(seed: int, k=k, e=e, first=first) -> dict:
+                first.append(im_run(spark, sf_dir, name, ImParams(k=k, epsilon=e, seed=42 + seed), ready=ready))
+                return first[-1]
+
+            mean = metrics.repeat(one, times)
+            rows.append(first[0] | {c: mean[c] for c in ("seconds_total", "seconds_generate", "seconds_compute", "seconds_communicate", "spread") if c in mean})
     return frame(spark, rows)
 
 
@@ -159,5 +202,5 @@ def adversarial(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(pd.DataFrame(rows, columns=["set_id", "elem_id"]))
 
 
-ALL = {f.__name__: f for f in (datasets, rr_sizes, im_ic_scaling, im_ic_cores, im_subset_cores, im_lt_scaling, cover_scaling, cover_ratio, defaults_sweep, worked_examples)}
+ALL = {f.__name__: f for f in (datasets, rr_sizes, rr_sizes_of_runs, im_ic_scaling, im_ic_cores, im_subset_cores, im_lt_scaling, cover_scaling, cover_cores, cover_ratio, defaults_sweep, worked_examples)}
 __all__ = ["ALL", *ALL, "adversarial", "metrics"]

@@ -29,9 +29,10 @@ def write_edges(edges: DataFrame, path: str, fmt: str = "parquet", sep: str = "\
     (w.option("sep", sep).csv(path) if fmt in ("csv", "tsv", "text") else w.format(fmt).save(path))
 
 
-def bucket_edges(edges: DataFrame, name: str, buckets: int = 64) -> DataFrame:
-    """Edges bucketed and sorted by head, so that reverse hops join without moving the graph."""
-    edges.write.mode("overwrite").bucketBy(buckets, "dst").sortBy("dst", "src").saveAsTable(name)
+def bucket_edges(edges: DataFrame, name: str, buckets: int = 64, path: str | None = None) -> DataFrame:
+    """Edges bucketed and sorted by head, so that reverse hops join without moving the graph; in the warehouse or under a path."""
+    out = edges.write.mode("overwrite").bucketBy(buckets, "dst").sortBy("dst", "src")
+    (out.option("path", path) if path else out).saveAsTable(name)
     return edges.sparkSession.table(name)
 
 

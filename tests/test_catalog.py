@@ -8,8 +8,8 @@ import pytest
 
 from reachcover.plans import catalog
 
-#: SQL of these holds sample sizes computed for another scale factor.
-OTHER_SCALE = {"im_ic_w2", "im_lt_w2", "im_ic_w1", "im_lt_w1", "im_sequential_w2", "im_trace_w2", "cover_min_gain", "cover_target", "im_minimize_seeds_w2", "im_profit_w2", "estimate_spread_rr", "rr_eps", "cover_near_w2", "coreset_two_round_l16", "forward_ic", "forward_spread"}
+#: SQL of these unrolls as many steps as the catalogue needs at another scale factor.
+OTHER_SCALE = {"cover_min_gain", "cover_near_w2", "coreset_two_round_l16", "im_minimize_seeds_w2"}
 FAST = [n for n in sorted(catalog.SQL) if n not in OTHER_SCALE and not n.startswith(("rr_relational", "x_"))]
 
 
