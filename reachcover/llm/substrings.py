@@ -2,7 +2,7 @@
 
 Level one looks at runs of half the window length. Of the runs that start in any window only the one with the smallest hash
 is an anchor, so equal windows have equal anchors and about one run in thirteen is shuffled. Anchors that occur in one
-document only end there. The windows around the others are hashed and grouped in turn; windows that repeat can be
+document only end there. The windows around the others are hashed to 128 bits and grouped in turn; windows that repeat can be
 extended to twice their length again, until no candidate survives (`longest_repeats`).
 
 A word of a document goes if a window of `window` words covers it whose words also start in a document with a smaller
@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .idfilter import KeyBitmap
 from .textmap import id_text, keep, map_rows
-from .wordhash import WordHashes, runs, whole
+from .wordhash import WordHashes, runs
 
 WINDOW = 50
 
@@ -44,7 +44,9 @@ def winnow(h: np.ndarray, span: int) -> np.ndarray:
 
 
 def anchors(rows: DataFrame, window: int) -> DataFrame:
-    """rk, doc_id, n_words, whole, anchors array<long>, places array<int> for texts of a window or more."""
+    """rk, doc_id, n_words, whole (128 bits of the words), anchors array<long>, places array<int> for texts of a window or more."""
+    import xxhash
+
     half = (window + 1) // 2
 
     def make():
@@ -59,43 +61,46 @@ def anchors(rows: DataFrame, window: int) -> DataFrame:
                 h = known.of(words)
                 r = runs(h, half)
                 at = winnow(r, window - half + 1)
-                for k, v in zip(out, (rk, i, len(words), whole(h), r[at].view(np.int64), at.astype(np.int32))):
+                for k, v in zip(out, (rk, i, len(words), xxhash.xxh3_128_digest(b" ".join(words)), r[at].view(np.int64), at.astype(np.int32))):
                     out[k].append(v)
             return out
 
         return work
 
-    return map_rows(rows.where("doc_id is not null"), make, "rk long, doc_id long, n_words long, whole long, anchors array<long>, places array<int>")
+    return map_rows(rows.where("doc_id is not null"), make, "rk long, doc_id long, n_words long, whole binary, anchors array<long>, places array<int>")
 
 
 def windows(rows: DataFrame, candidates: DataFrame, length: int, around: int = 0) -> DataFrame:
-    """doc_id, rk, start, h of the runs of `length` words that start at candidate places or up to `around` words before; candidates(rk, places)."""
-    texts = KeyBitmap(candidates, "rk").only(rows, "rk").join(candidates, "rk").select("rk", "doc_id", "places", "text")
+    """doc_id, rk, start, h, g (128 bits) of the runs of `length` words that start at candidate places or up to `around` words before;
+    candidates(rk, doc_id, places)."""
+    texts = KeyBitmap(candidates, "rk").only(rows, "rk").join(candidates, ["rk", "doc_id"]).select("rk", "doc_id", "places", "text")
 
     def make():
-        known = WordHashes()
+        known, other = WordHashes(), WordHashes(1)
 
         def work(rks, ids, places, texts):
-            out = {k: [] for k in ("doc_id", "rk", "start", "h")}
+            out = {k: [] for k in ("doc_id", "rk", "start", "h", "g")}
             for rk, i, p, t in zip(rks, ids, places, texts):
-                r = runs(known.of(split(t)), length)
+                words = split(t)
+                r, s = runs(known.of(words), length), runs(other.of(words), length)
                 mark = np.zeros(len(r) + 1, np.int32)
                 p = np.asarray(p, np.int64)
                 np.add.at(mark, np.clip(p - around, 0, len(r)), 1)
                 np.add.at(mark, np.clip(p + 1, 0, len(r)), -1)
                 at = np.flatnonzero(np.cumsum(mark)[:-1] > 0)
-                for k, v in zip(out, (np.full(len(at), i), np.full(len(at), rk), at, r[at].view(np.int64))):
+                for k, v in zip(out, (np.full(len(at), i), np.full(len(at), rk), at, r[at].view(np.int64), s[at].view(np.int64))):
                     out[k].append(v)
             return {k: np.concatenate(v) if v else [] for k, v in out.items()}
 
         return work
 
-    return map_rows(texts, make, "doc_id long, rk long, start int, h long")
+    return map_rows(texts, make, "doc_id long, rk long, start int, h long, g long")
 
 
-def repeated(runs_: DataFrame) -> DataFrame:
-    """h, first: hashes that occur in two documents or more, and the smallest id; summed up before the shuffle."""
-    return runs_.groupBy("h").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first < last").select("h", "first")
+def repeated(runs_: DataFrame, *keys: str) -> DataFrame:
+    """keys, first: runs that occur in two documents or more, and the smallest id; summed up before the shuffle, and kept, so
+    that a join with it is dealt anew and Spark can split the rows of a hot run."""
+    return keep(runs_.groupBy(*keys).agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first < last").drop("last"))
 
 
 class Repeats:
@@ -106,20 +111,20 @@ class Repeats:
         half = (window + 1) // 2
         self.marked = marked = keep(anchors(self.rows, window))
         firsts = marked.groupBy("whole", "n_words").agg(F.min("doc_id").alias("first"))
-        light = marked.select("rk", "doc_id", "n_words", "whole").join(firsts, ["whole", "n_words"])
-        self.copies = keep(light.where("doc_id > first").select("rk").distinct())
-        each = marked.join(self.copies, "rk", "left_anti").dropDuplicates(["rk"]).select("doc_id", "rk", F.explode(F.arrays_zip("anchors", "places")).alias("x")).select("doc_id", "rk", F.col("x.anchors").alias("h"), F.col("x.places").alias("place"))
-        alive = keep(each.join(repeated(each), "h").groupBy("rk").agg(F.collect_list("place").alias("places")))
+        light = marked.select("rk", "doc_id", "n_words", "whole").join(keep(firsts), ["whole", "n_words"])
+        self.copies = keep(light.where("doc_id > first").select("rk", "doc_id").distinct())
+        each = marked.join(self.copies, ["rk", "doc_id"], "left_anti").dropDuplicates(["rk", "doc_id"]).select("doc_id", "rk", F.explode(F.arrays_zip("anchors", "places")).alias("x")).select("doc_id", "rk", F.col("x.anchors").alias("h"), F.col("x.places").alias("place"))
+        alive = keep(each.join(repeated(each, "h"), "h").groupBy("rk", "doc_id").agg(F.collect_list("place").alias("places")))
         self.full = windows(self.rows, alive, window, window - half)
-        self.first = keep(repeated(self.full))
+        self.first = repeated(self.full, "h", "g")
 
     def hits(self) -> DataFrame:
-        """rk, places of the windows that also start in a document with a smaller id."""
-        return self.full.join(self.first, "h").where("doc_id > first").groupBy("rk").agg(F.collect_set("start").alias("places"))
+        """rk, doc_id, places of the windows that also start in a document with a smaller id."""
+        return self.full.join(self.first, ["h", "g"]).where("doc_id > first").groupBy("rk", "doc_id").agg(F.collect_set("start").alias("places"))
 
     def removals(self) -> DataFrame:
-        """rk, places; no places: the whole text is a copy."""
-        return keep(self.hits().unionByName(self.copies.select("rk", F.lit(None).cast("array<int>").alias("places"))))
+        """rk, doc_id, places; no places: the whole text is a copy."""
+        return keep(self.hits().unionByName(self.copies.select("rk", "doc_id", F.lit(None).cast("array<int>").alias("places"))))
 
 
 def cover(n: int, places: list[int] | None, window: int) -> np.ndarray:
@@ -155,7 +160,7 @@ def remove(docs: DataFrame, window: int = WINDOW, with_text: bool = False, id_co
 
     none = F.lit(None).cast("array<int>")
     rest = found.rows.select("doc_id", F.lit(False).alias("cut"), none.alias("places"), "text", F.col("rk").alias("__rk"))
-    some = bitmap.only(found.rows, "rk").join(cuts.withColumn("cut", F.lit(True)), "rk", "left").select("doc_id", F.coalesce("cut", F.lit(False)).alias("cut"), "places", "text")
+    some = bitmap.only(found.rows, "rk").join(cuts.withColumn("cut", F.lit(True)), ["rk", "doc_id"], "left").select("doc_id", F.coalesce("cut", F.lit(False)).alias("cut"), "places", "text")
     return map_rows(rest, make, out, only=(bitmap, "__rk", False)).unionByName(map_rows(some, make, out))
 
 
@@ -168,10 +173,10 @@ def longest_repeats(docs: DataFrame, window: int = WINDOW, id_col: str = "doc_id
     groups = found.marked.groupBy("whole", "n_words").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a < b").select("whole", "n_words")
     top = F.expr(f"shiftleft({window}L, length(bin(n_words div {window})) - 1)")
     out = found.rows.select("doc_id", "rk", F.lit(0).cast("long").alias("length")).unionByName(found.marked.join(groups, ["whole", "n_words"]).select("doc_id", "rk", top.alias("length")))
-    length, alive = window, found.full.join(found.first, "h").groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
+    length, alive = window, found.full.join(found.first, ["h", "g"]).groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
     while not (alive := keep(alive)).isEmpty():
         out = out.unionByName(alive.select("doc_id", "rk", F.lit(length).cast("long").alias("length")))
         length *= 2
-        longer = windows(found.rows, alive.select("rk", "places"), length)
-        alive = longer.join(repeated(longer), "h").groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
+        longer = windows(found.rows, alive.select("rk", "doc_id", "places"), length)
+        alive = longer.join(repeated(longer, "h", "g"), ["h", "g"]).groupBy("doc_id", "rk").agg(F.collect_set("start").alias("places"))
     return out.groupBy("doc_id", "rk").agg(F.max("length").alias("length"))

@@ -12,10 +12,13 @@ _M1, _M2, _ADD = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), n
 
 
 class WordHashes(dict):
-    """bytes -> 64-bit hash, filled as words come."""
+    """bytes -> 64-bit hash, filled as words come; another seed gives hashes that have nothing to do with those."""
+
+    def __init__(self, seed: int = 0):
+        self.seed = seed
 
     def __missing__(self, word: bytes) -> int:
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
+        h = self[word] = xxhash.xxh3_64_intdigest(word, self.seed)
         return h
 
     def of(self, words: list[bytes]) -> np.ndarray:
@@ -50,11 +53,6 @@ def runs(h: np.ndarray, length: int) -> np.ndarray:
     return cur
 
 
-def whole(h: np.ndarray) -> int:
-    """Signed 64-bit hash of a whole sequence."""
-    return int(np.int64(np.uint64(xxhash.xxh3_64_intdigest(h.tobytes())).astype(np.int64)))
-
-
 def shingles(h: np.ndarray, size: int) -> np.ndarray:
     """Sorted different hashes of the runs of `size` words; a shorter sequence is one shingle; no words, no shingles."""
     if not len(h):
