@@ -10,7 +10,8 @@ nothing is dropped. Equal vectors are one class with a weight.
 Only the number of a vector's links and the links that join two components leave a task, never all pairs of a group.
 
 Vectors that are null, zero or hold null or non-finite components, and vectors without a label, link with nothing.
-Vectors of different lengths never link. Rows with the same id and vector count as one. An empty table gives an empty result.
+Vectors of different lengths never link. Rows with the same id count as one vector, the smallest by label, length and bytes.
+An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -55,6 +56,11 @@ def clean(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embeddi
     return map_rows(rows, make, "vec_id long, label string, dim int, x binary", whole=True)
 
 
+def one_each(vectors: DataFrame) -> DataFrame:
+    """One vector an id, the smallest by label, length and bytes, whatever the partitions."""
+    return vectors.groupBy("vec_id").agg(F.min(F.struct("label", "dim", "x")).alias("v")).select("vec_id", "v.*")
+
+
 def matrix(column) -> np.ndarray:
     return np.frombuffer(b"".join(column), np.float64).reshape(len(column), -1) if len(column) else np.zeros((0, 1))
 
@@ -238,7 +244,7 @@ def search(cosine: float):
 
 def link(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
     """vec_id, n_links, component_id, kept, one row per input row."""
-    good = keep(clean(vectors, id_col, vector_col, label_col).dropDuplicates(["vec_id"]).withColumn("sha", F.sha2("x", 256)))
+    good = keep(one_each(clean(vectors, id_col, vector_col, label_col)).withColumn("sha", F.sha2("x", 256)))
     reps = keep(good.groupBy("label", "dim", "sha").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("weight"), F.first("x").alias("x")))
     rows = keep(shard(reps))
     place = ["label", "dim", "shard"]
@@ -262,7 +268,7 @@ def link(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vec
 
 def audit_recall(vectors: DataFrame, found: DataFrame, cosine: float = COSINE, every: int = 20, rows_per_block: int = 4000, **names) -> float:
     """Share of the true links of every `every`-th id that n_links holds, by brute force in blocks against all rows."""
-    good = clean(vectors, **names).dropDuplicates(["vec_id"])
+    good = one_each(clean(vectors, **names))
     blocks = max(1, -(-vectors.count() // rows_per_block))
     block = lambda tag: F.pmod(F.xxhash64(F.lit(tag), "vec_id"), F.lit(blocks)).cast("int")
     base = good.select("label", "dim", block("base").alias("b"), "vec_id", "x", F.lit(False).alias("asks"))
