@@ -95,9 +95,11 @@ def hashed_shard(shards: int = OLD_SHARDS, id_col: str = "doc_id") -> Column:
 
 
 def reshard(docs: DataFrame, shards: int = SHARDS, old: Column | None = None, old_shards: int = OLD_SHARDS, capacities: list[int] | None = None, cost: list[list[int]] | None = None, carry: bool = False, id_col: str = "doc_id", text_col: str = "text", rows_per_block: int = ROWS_PER_BLOCK) -> DataFrame:
-    """doc_id, size, text_crc32, old_shard, shard, slot; with `carry` all columns of docs and then shard and slot.
+    """doc_id, size, text_crc32, old_shard, shard, slot; with `carry` all columns of docs and then shard and slot. Columns of
+    docs that are called shard or slot already stay as shard_before and slot_before.
 
-    `old` gives the shard in which a row lies now (0 … old_shards-1). With `carry`, the texts are shuffled once.
+    `old` gives the shard in which a row lies now (0 … old_shards-1). Without it the table is taken to lie in `old_shards`
+    shards by a hash of the id; their sizes are measured. With `carry`, the texts are shuffled once.
     """
     base = docs.select(*([F.struct(*[F.col(c) for c in docs.columns]).alias("__row_data")] if carry else []), F.col(id_col).cast("long").alias("__id"), row_size(text_col).alias("__size"), row_crc(text_col).alias("__crc"), F.coalesce(old if old is not None else hashed_shard(old_shards, id_col), F.lit(0)).alias("__old"))
     light = base.select("__id", "__size", "__crc", "__old")
@@ -107,7 +109,7 @@ def reshard(docs: DataFrame, shards: int = SHARDS, old: Column | None = None, ol
     flow = min_cost_flow(supply, capacities or equal_capacities(sum(supply), shards), cost or [[int(s != t) for t in range(shards)] for s in range(old_shards)])
     plan = stretches(flow)
 
-    ids = block_of(blocks, F.col("__id"))
+    ids = block_of(blocks, F.col("__id"), F.col("__crc"))
     totals = block_starts(light.groupBy("__old", ids.alias("__block")).agg(F.sum("__size").alias("__size"), F.count("*").alias("__n")), ["__old"], [F.col("__block")]).drop("__size", "__n")
     to = F.lit(None).cast("int")
     for s, t, _, b in reversed(plan):  # the first stretch of the row's old shard that ends behind its middle
@@ -115,7 +117,7 @@ def reshard(docs: DataFrame, shards: int = SHARDS, old: Column | None = None, ol
         to = F.when((F.col("__old") == s) & (F.lit(True) if last else F.col("__at") * 2 + F.col("__size") < 2 * b), F.lit(t)).otherwise(to)
 
     def placed(rows: DataFrame) -> DataFrame:
-        rows = rows.withColumn("__block", block_of(blocks, F.col("__id"))).join(totals, ["__old", "__block"])
+        rows = rows.withColumn("__block", ids).join(totals, ["__old", "__block"])
         return inside(rows, ["__old", "__block"], [F.xxhash64("__id"), F.col("__id"), F.col("__crc"), F.col("__size")]).withColumn("__shard", to)
 
     done = placed(light) if carry else keep(placed(light))
@@ -128,8 +130,7 @@ def reshard(docs: DataFrame, shards: int = SHARDS, old: Column | None = None, ol
         slot = F.when((F.col("__old") == s) & (F.col("__shard") == t), F.col("__row") + F.lit(d)).otherwise(slot)
     rows = placed(base) if carry else done
     if carry:
-        names = [c for c in docs.columns if c not in ("shard", "slot")]
-        return rows.select(*[F.col("__row_data")[c].alias(c) for c in names], F.col("__shard").alias("shard"), slot.cast("long").alias("slot"))
+        return rows.select(*[F.col("__row_data")[c].alias(f"{c}_before" if c in ("shard", "slot") else c) for c in docs.columns], F.col("__shard").alias("shard"), slot.cast("long").alias("slot"))
     return rows.select(F.col("__id").alias("doc_id"), F.col("__size").alias("size"), F.col("__crc").alias("text_crc32"), F.col("__old").alias("old_shard"), F.col("__shard").alias("shard"), slot.cast("long").alias("slot"))
 
 
@@ -162,7 +163,7 @@ def reshard_in_place(spark: SparkSession, path: str, shards: int = SHARDS, capac
     sizes = capacities or equal_capacities(sum(supply), shards)
     changed = affected(min_cost_flow(supply, sizes, costs))
     before = docs.select("shard", F.input_file_name().alias("file")).where(F.col("shard").isin(sorted(changed))).distinct().collect()
-    rows = reshard(docs, shards, F.col("shard"), old_shards, sizes, costs, True, id_col, text_col, rows_per_block)
+    rows = reshard(docs, shards, F.col("shard"), old_shards, sizes, costs, True, id_col, text_col, rows_per_block).drop("shard_before", "slot_before")
     rewrite(rows.where(F.col("shard").isin(sorted(changed))), path)
     hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
     for r in before:  # a shard that was written anew has lost its old files
