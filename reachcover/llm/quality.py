@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textmap import id_text, map_rows
+from .textmap import id_text, map_rows, within_bytes
 
 MAX_TRAIN = 4000
 EMBED, WIDTH, STRIDE, FILTERS, HIDDEN, HALF = 6, 8, 2, 32, 16, 192
@@ -151,6 +151,7 @@ class ByteNet:
 def sample(docs: DataFrame, labels: DataFrame, rows: int = MAX_TRAIN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """__id, __text, __y of a bounded sample of labelled rows without the held-out ones; half of each class where there are so many."""
     marks = labels.select(F.col("doc_id").alias("__id"), F.col("quality").alias("__y")).where("__id is not null and __y is not null").where(~held_out("__id"))
+    marks = marks.groupBy("__id").agg(F.max("__y").alias("__y"))
     order = [F.xxhash64(F.lit("quality sample"), "__id"), F.col("__id")]
     some = marks.where("__y = 1").orderBy(*order).limit(rows * 3 // 5).unionByName(marks.where("__y <> 1").orderBy(*order).limit(rows * 2 // 5))
     return docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).join(F.broadcast(some), "__id")  # at most `rows` labels are sent
@@ -158,7 +159,7 @@ def sample(docs: DataFrame, labels: DataFrame, rows: int = MAX_TRAIN, id_col: st
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = MAX_TRAIN, id_col: str = "doc_id", text_col: str = "text") -> ByteNet | float:
     """A trained network, or the constant score where the labels have one class or none."""
-    got = sorted(sample(docs, labels, rows, id_col, text_col).collect(), key=lambda r: (zlib.crc32(str(r["__id"]).encode()), r["__id"], r["__text"] or ""))
+    got = sorted(within_bytes(sample(docs, labels, rows, id_col, text_col)).collect(), key=lambda r: (zlib.crc32(str(r["__id"]).encode()), r["__id"], r["__text"] or ""))
     y = np.array([r["__y"] == 1 for r in got], np.float32)
     if not len(y) or y.min() == y.max():
         return float(y.mean()) if len(y) else 0.5

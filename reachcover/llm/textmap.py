@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from ..session import shared_folder
+
 #: Texts are handed to Python code in slices of about this many bytes, so memory follows the slice and not the batch.
 BLOCK_BYTES = 1 << 20
 
@@ -76,6 +78,24 @@ def id_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
 
 
+#: Bytes of text that a training sample may bring to the driver.
+TRAIN_BYTES = 96 << 20
+
+
+def within_bytes(sample: DataFrame, limit: int = TRAIN_BYTES) -> DataFrame:
+    """sample(__id, __text, …) with one row an id (its smallest text), and of these the first in a hashed order of the ids
+    whose texts have `limit` bytes together. The sample has few ids, whatever the table."""
+    rest = [c for c in sample.columns if c not in ("__id", "__text")]
+    one = keep(sample.groupBy("__id").agg(F.min("__text").alias("__text"), *[F.min(c).alias(c) for c in rest]))
+    total, ids = 0, []
+    for r in one.select("__id", F.coalesce(F.octet_length("__text"), F.lit(0)).alias("n")).orderBy(F.xxhash64(F.lit("bytes"), "__id"), "__id").collect():
+        total += r.n
+        if total > limit:
+            return one.where(F.col("__id").isin(ids))
+        ids.append(r["__id"])
+    return one
+
+
 #: Rows that a partition of a small intermediate table should hold at least.
 ROWS_PER_PARTITION = 50_000
 
@@ -100,9 +120,4 @@ def release(spark) -> None:
 def ensure_checkpoint_dir(spark) -> None:
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        where = spark.conf.get("spark.checkpoint.dir", None)
-        if not where:
-            import tempfile
-
-            where = tempfile.mkdtemp(prefix="reachcover-ckpt-")  # only where no cluster names a folder, as in tests
-        sc.setCheckpointDir(where)
+        sc.setCheckpointDir(shared_folder(spark))

@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textmap import id_text, map_rows, slices, small_batches
+from .textmap import id_text, map_rows, slices, small_batches, within_bytes
 
 MAX_POSITIVE, MAX_NEGATIVE = 1600, 2400
 LANGUAGES, FOLDS, THRESHOLD = 6, 3, 0.5
@@ -157,6 +157,7 @@ class WordMargins(dict):
 def sample(docs: DataFrame, labels: DataFrame, positive: int = MAX_POSITIVE, negative: int = MAX_NEGATIVE, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """id, text, lang, toxic of a bounded sample of labelled rows, the same for any partitioning."""
     marks = labels.select(F.col("doc_id").alias("__id"), F.col("toxic").alias("__toxic")).where("__id is not null and __toxic is not null")
+    marks = marks.groupBy("__id").agg(F.max("__toxic").alias("__toxic"))
     order = [F.xxhash64(F.lit("toxicity sample"), "__id"), F.col("__id")]
     some = marks.where("__toxic = 1").orderBy(*order).limit(positive).unionByName(marks.where("__toxic <> 1").orderBy(*order).limit(negative))
     lang = F.col(lang_col) if lang_col in docs.columns else F.lit(None).cast("string")
@@ -165,7 +166,7 @@ def sample(docs: DataFrame, labels: DataFrame, positive: int = MAX_POSITIVE, neg
 
 
 def train(docs: DataFrame, labels: DataFrame, **names) -> Chain:
-    rows = sorted(sample(docs, labels, **names).collect(), key=lambda r: (r["__id"], r["__text"]))
+    rows = sorted(within_bytes(sample(docs, labels, **names)).collect(), key=lambda r: (r["__id"], r["__text"]))
     toxic = np.array([r["__toxic"] == 1 for r in rows], bool)
     if not len(rows) or toxic.all() or not toxic.any():
         return Chain(["toxic"])
@@ -179,6 +180,15 @@ def train(docs: DataFrame, labels: DataFrame, **names) -> Chain:
     return Chain([*[f"toxic_{k}" for k in langs], "toxic"]).fit([set(words(r["__text"].lower())) for r in rows], targets, folds)
 
 
+def evaluate(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> dict[str, float]:
+    """Recall and false positive rate on the labelled rows with crc32(id) mod 5 = 0, by a chain trained on the others."""
+    out = F.crc32(F.col("doc_id").cast("string")) % 5 == 0
+    truth = labels.where(out).where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("truth"))
+    r = score(docs, labels.where(~out), threshold).select("doc_id", F.col("toxic").alias("said")).join(truth, "doc_id")
+    n = r.selectExpr("count_if(truth = 1)", "count_if(truth = 1 and said)", "count_if(truth <> 1)", "count_if(truth <> 1 and said)").first()
+    return {"toxic": n[0], "recall": n[1] / max(1, n[0]), "clean": n[2], "false_positives": n[3] / max(1, n[2])}
+
+
 def _scorer(chain: Chain):
     known = WordMargins(chain)
 

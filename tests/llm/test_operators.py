@@ -260,7 +260,10 @@ def test_resharding(spark, corpus, awkward, tmp_path):
     sharding.rewrite(carried, str(tmp_path / "out"))
     assert spark.read.parquet(str(tmp_path / "out")).count() == len(rows)
     assert sharding.reshard(awkward).count() == len(AWKWARD) and sharding.reshard(awkward.limit(0)).count() == 0
-    assert sharding.reshard(awkward, carry=True).columns == [*[c for c in awkward.columns if c != "shard"], "shard", "slot"]
+    # a column that is called shard already stays under another name
+    kept = sharding.reshard(awkward, carry=True)
+    assert kept.columns == [*["shard_before" if c == "shard" else c for c in awkward.columns], "shard", "slot"]
+    assert {r.shard_before for r in kept.collect()} == {"x"}
 
 
 # op8
