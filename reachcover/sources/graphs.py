@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .tables import table
@@ -44,21 +46,40 @@ def copurchase_graph(spark: SparkSession, sf_dir: str) -> DataFrame:
     return normalize(a.join(b, (a.l_orderkey == b.o2) & (a.l_linenumber < b.n2)).select(F.col("l_partkey").alias("src"), "dst"))
 
 
-def cosine(a: Column, b: Column) -> Column:
-    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, v: s + v)
-    return dot(a, b) / F.sqrt(dot(a, a) * dot(b, b))
+#: Vectors that a block of the nearest-neighbour search has, about.
+VECTOR_BLOCK = 2000
 
 
-def nearest(spark: SparkSession, sf_dir: str, top: int = 5, digits: int = 5) -> DataFrame:
+def nearest(spark: SparkSession, sf_dir: str, top: int = 5, digits: int = 5, rows_per_block: int = VECTOR_BLOCK) -> DataFrame:
     """vec_id, near, cos, rank: the `top` nearest vectors of the same label, ties by id.
 
-    Every pair of a label is compared in blocks; a partial top list leaves each block.
+    Vectors are dealt over blocks; each pair of blocks of a label is one matrix product, of which only `top` rows a vector
+    leave the task. Vectors without a cosine (zero, null or other length) are nobody's neighbours.
     """
-    v = table(spark, sf_dir, "embeddings").select("vec_id", "label", F.col("embedding").alias("x")).where("label is not null and embedding is not null")
-    o = v.select(F.col("vec_id").alias("near"), "label", F.col("x").alias("y"))
-    pairs = v.join(o, "label").where("vec_id <> near").select("vec_id", "near", F.round(cosine(F.col("x"), F.col("y")), digits).alias("cos"))
-    best = Window.partitionBy("vec_id").orderBy(F.desc("cos"), "near")
-    return pairs.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= top)
+    v = table(spark, sf_dir, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("x")).where("label is not null and embedding is not null")
+    blocks = max(1, -(-v.count() // rows_per_block))
+    own, every = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    v = v.withColumn("dim", F.size("x")).withColumn("own", own)
+    asks = v.select("label", "dim", F.col("own").alias("a"), every.alias("b"), "vec_id", "x", F.lit(True).alias("asks"))
+    base = v.select("label", "dim", every.alias("a"), F.col("own").alias("b"), "vec_id", "x", F.lit(False).alias("asks"))
+
+    def best(pdf: pd.DataFrame) -> pd.DataFrame:
+        q, o = pdf[pdf["asks"]], pdf[~pdf["asks"]].sort_values("vec_id")
+        out = []
+        if len(q) and len(o):
+            unit = lambda rows: (m := np.array(rows.tolist(), np.float64)) / np.sqrt((m * m).sum(1, keepdims=True))
+            ids = o["vec_id"].to_numpy()
+            with np.errstate(invalid="ignore", divide="ignore"):
+                cos = np.round(unit(q["x"]) @ unit(o["x"]).T, digits)
+            for i, row in zip(q["vec_id"].to_numpy(), cos):
+                row[(ids == i) | np.isnan(row)] = -np.inf
+                at = np.argsort(-row, kind="stable")[:top]  # ids are in order, so ties go to the smallest
+                out += [(i, ids[k], row[k]) for k in at if row[k] > -np.inf]
+        return pd.DataFrame(out, columns=["vec_id", "near", "cos"])
+
+    lists = asks.unionByName(base).groupBy("label", "dim", "a", "b").applyInPandas(best, "vec_id long, near long, cos double")
+    order = Window.partitionBy("vec_id").orderBy(F.desc("cos"), "near")
+    return lists.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= top)
 
 
 def neighbour_graph(spark: SparkSession, sf_dir: str, top: int = 5) -> DataFrame:
