@@ -97,16 +97,16 @@ def threshold_scaling(member: DataFrame, k: int, epsilon: float = 0.1, block: in
         drops, patterns, sent, over = read_look(elements.look(state.node[at].tolist(), fresh, len(state.node)))
         if fresh:
             state.subtract(*drops)
-            done.rounds[-1] |= {"tuples": len(drops[0]), "sent": sent}
+            done.rounds[-1]["tuples"] = len(drops[0])
             fresh = []
-        if over:
+        if over and size > 8:
             size = max(8, size // 2)
             continue
         got = _threshold_accept(state.node[at].tolist(), patterns, tau, k - len(done.steps))
         for node, gain in got:
             done.steps.append((len(done.steps) + 1, node, gain, done.covered + gain))
         if got:
-            done.rounds.append({"round": len(done.rounds) + 1, "accepted": len(got), "tuples": 0, "sent": {}})
+            done.rounds.append({"round": len(done.rounds) + 1, "accepted": len(got), "tuples": 0, "sent": sent})
             fresh = [g[0] for g in got]
         elements.shed()
     elements.close()

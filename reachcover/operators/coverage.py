@@ -30,7 +30,8 @@ from ..sources.tables import SEED_SCHEMA
 
 @dataclass
 class Greedy:
-    """Result of a run: seeds in order, and a trace of rounds (accepted sets, decrement tuples)."""
+    """Result of a run: seeds in order, and a trace of rounds: accepted sets, decrement tuples after summing up, and by shard the tuples
+    of the look that the round was decided by (its patterns and the decrements of the round before)."""
 
     steps: list[tuple] = field(default_factory=list)
     rounds: list[dict] = field(default_factory=list)
@@ -115,7 +116,7 @@ class RowElements:
 
     def look(self, block: list[int], fresh: list[int], sets: int | None = None) -> DataFrame:
         rows = self.take(fresh).select(F.lit(DROP).alias("kind"), "node", F.lit(None).cast("array<int>").alias("pattern"), F.col("drop").alias("n")) if fresh else None
-        seen = self.patterns(block).select(F.lit(PATTERN).alias("kind"), F.lit(None).cast("long").alias("node"), "pattern", "n")
+        seen = self.patterns(block).limit(most_patterns() + 1).select(F.lit(PATTERN).alias("kind"), F.lit(None).cast("long").alias("node"), "pattern", "n")
         return seen if rows is None else rows.unionByName(seen)
 
     def shed(self) -> None:
@@ -132,6 +133,11 @@ def as_arrays(member: DataFrame, weights: DataFrame | None = None) -> DataFrame:
     return lists.select("nodes", "w") if weights is not None else lists.select("nodes")
 
 
+def most_patterns() -> int:
+    """Patterns that the driver reads in a round; the 255 of eight sets always."""
+    return max(255, 4 * CONF.max_patterns)
+
+
 def ids_column(ids: list[int]):
     return F.array(*[F.lit(int(i)).cast("long") for i in ids])
 
@@ -391,9 +397,9 @@ def ed_greedy(data: DataFrame, k: int, strategy: str = "block", block: int = 204
         drops, patterns, sent, over = read_look(rows, on_driver)
         if fresh:
             state.subtract(*drops)
-            done.rounds[-1] |= {"tuples": len(drops[0]) if on_driver else drops[0].count(), "sent": sent}
+            done.rounds[-1]["tuples"] = len(drops[0]) if on_driver else drops[0].count()
         fresh = []
-        if over:
+        if over and size > 8:
             size = max(8, size // 2)
             continue
         own = {t[0] for t in top}
@@ -402,7 +408,7 @@ def ed_greedy(data: DataFrame, k: int, strategy: str = "block", block: int = 204
         for node, gain in got:
             done.steps.append((len(done.steps) + 1, node, gain, done.covered + gain))
         if got:
-            done.rounds.append({"round": len(done.rounds) + 1, "accepted": len(got), "tuples": 0, "sent": {}})
+            done.rounds.append({"round": len(done.rounds) + 1, "accepted": len(got), "tuples": 0, "sent": sent})
         fresh = [g[0] for g in got]
         if ended:
             break
@@ -428,7 +434,7 @@ def read_look(rows: DataFrame, on_driver: bool = True) -> tuple[tuple, Patterns,
     lists = seen["pattern"].combine_chunks()
     lists = lists if isinstance(lists, pa.ListArray) else pa.array([], pa.list_(pa.int32()))
     patterns = Patterns.of_arrow(lists, seen["n"].combine_chunks()) if seen.num_rows else Patterns.of_lists([], [])
-    return drops, patterns, dict(zip(sent["node"].to_pylist(), sent["n"].to_pylist())), of(OVERFLOW).num_rows > 0
+    return drops, patterns, dict(zip(sent["node"].to_pylist(), sent["n"].to_pylist())), of(OVERFLOW).num_rows > 0 or seen.num_rows > most_patterns()
 
 
 def budgeted_greedy(member: DataFrame, costs: DataFrame, budget: float, weights: DataFrame | None = None) -> Greedy:

@@ -42,6 +42,7 @@ def test_rows_tables_and_arrays(member, want):
 def test_too_many_patterns_halve_the_block(member, want, monkeypatch):
     limits(monkeypatch, max_patterns=1)
     assert C.ed_greedy(member, 25).steps == want
+    assert C.ed_greedy(member, 8, layout="rows").steps == want[:8]
 
 
 def test_long_lists_stay_rows(member, want, monkeypatch):
@@ -107,7 +108,8 @@ def test_what_shards_sent_is_counted(member):
     for r in rows:
         per[r["round"]] = per.get(r["round"], 0) + r["tuples"]
     dense = {r["round"]: r for r in metrics.comm(got, 300, 4)}
-    assert all(16 * n == dense[k]["sparse_bytes"] and n >= dense[k]["tuples"] for k, n in per.items())
+    assert all(16 * n == dense[k]["sparse_bytes"] for k, n in per.items())
+    assert sum(per.values()) >= sum(r["tuples"] for r in dense.values())
 
 
 def test_repeat_of_numbers_and_of_rows():
