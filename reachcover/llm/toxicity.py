@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import re
 from array import array
+from sys import intern
 from zlib import crc32
 
 import numpy as np
@@ -177,7 +178,7 @@ def train(docs: DataFrame, labels: DataFrame, **names) -> Chain:
     langs = sorted(common, key=lambda k: (-common[k], k))[:LANGUAGES]
     targets = np.column_stack([*[toxic & np.array([r["__lang"] == k for r in rows]) for k in langs], toxic])
     folds = np.array([(r["__id"] * 2654435761 >> 7) % FOLDS for r in rows])
-    return Chain([*[f"toxic_{k}" for k in langs], "toxic"]).fit([set(words(r["__text"].lower())) for r in rows], targets, folds)
+    return Chain([*[f"toxic_{k}" for k in langs], "toxic"]).fit([{intern(w) for w in words(r["__text"].lower())} for r in rows], targets, folds)
 
 
 def evaluate(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> dict[str, float]:
