@@ -187,8 +187,8 @@ def discover(edges: DataFrame, worth: float = WORTH, min_instances: int = MIN_IN
 
     Joins go by value or pattern and have one row a key on one side, so Spark can split a hot key of the other.
     """
-    per = edges.groupBy("pattern").agg(F.count("*").alias("instances"), F.sum("n").alias("total"), F.sum("docs").alias("docs"), F.count("kind").alias("sure"))
-    strong = per.where((F.col("instances") >= min_instances) & (F.col("docs") >= min_docs) & (F.col("sure") > 0)).select("pattern", "total")
+    per = edges.groupBy("pattern").agg(F.count("*").alias("instances"), F.sum("n").alias("total"), F.sum("docs").alias("docs"))
+    strong = per.where((F.col("instances") >= min_instances) & (F.col("docs") >= min_docs)).select("pattern", "total")
     edges = keep(edges.join(strong, "pattern"))  # no other pattern can ever be worth anything
     seeds = edges.where("kind is not null").select("value", "kind").distinct().withColumn("worth", F.lit(1.0))
     totals = edges.groupBy("pattern").agg(F.first("total").alias("total"))
