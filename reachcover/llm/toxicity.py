@@ -28,6 +28,8 @@ LANGUAGES, FOLDS, THRESHOLD = 6, 3, 0.5
 #: Features that a model may keep, and the likelihood ratio statistic and number of toxic texts that a feature needs.
 MAX_FEATURES, MIN_GAIN, MIN_ROWS = 1024, 18.0, 4
 CACHE_WORDS = 150_000
+#: Entries of the training table that are counted at once.
+ENTRIES = 1 << 18
 
 words = re.compile(r"\w+").findall
 
@@ -86,13 +88,14 @@ class Chain:
                     if f not in index and crc32(f.encode()) in number:
                         index[f] = 0
         index = {f: k for k, f in enumerate(sorted(index))}
-        rows, cols = array("q"), array("q")
+        # one entry for each text and feature, in the order of both; a text at a time, so nothing but the entries is held
+        rows, cols, vals = array("i"), array("i"), array("i")
         for r, bag in enumerate(bags):
-            own = [index[f] for w in bag for f in features(w) if f in index]
-            rows.extend([r] * len(own))
-            cols.extend(own)
-        key, vals = np.unique(np.array(rows, np.int64) * max(1, len(index)) + np.array(cols, np.int64), return_counts=True)
-        rows, cols = np.divmod(key, max(1, len(index)))
+            own, often = np.unique(np.array([index[f] for w in bag for f in features(w) if f in index], np.int32), return_counts=True)
+            rows.frombytes(np.full(len(own), r, np.int32).tobytes())
+            cols.frombytes(own.tobytes())
+            vals.frombytes(often.astype(np.int32).tobytes())
+        rows, cols, vals = (np.frombuffer(x, np.int32) for x in (rows, cols, vals))
         names, before = list(index), np.zeros((len(bags), 0))
         for c in range(len(self.names)):
             y = targets[:, c].astype(float)
@@ -113,15 +116,19 @@ class Chain:
     @staticmethod
     def _one(rows, cols, vals, before, y, train, n_cols):
         """Keep the features that tell the classes apart on the training rows, then fit."""
-        at = train[rows]
-        pos = np.bincount(cols[at], weights=y[rows[at]], minlength=n_cols)
-        neg = np.bincount(cols[at], minlength=n_cols) - pos
+        pos, every = np.zeros(n_cols), np.zeros(n_cols)
+        for k in range(0, len(rows), ENTRIES):
+            own = train[rows[k : k + ENTRIES]]
+            row, col = rows[k : k + ENTRIES][own], cols[k : k + ENTRIES][own]
+            pos += np.bincount(col, weights=y[row], minlength=n_cols)
+            every += np.bincount(col, minlength=n_cols)
+        neg = every - pos
         gain = likelihood_ratio(pos, neg, y[train].sum(), (1 - y[train]).sum())
         use = np.zeros(n_cols, bool)
         use[np.argsort(-gain, kind="stable")[:MAX_FEATURES]] = True
         use &= gain >= MIN_GAIN
         number = np.cumsum(use) - 1
-        at &= use[cols]
+        at = train[rows] & use[cols]
         row = np.cumsum(train) - 1
         w = np.zeros(n_cols)
         some, v, b = fit_logistic(row[rows[at]], number[cols[at]], vals[at].astype(float), before[train], y[train], int(use.sum()))
@@ -178,7 +185,10 @@ def train(docs: DataFrame, labels: DataFrame, **names) -> Chain:
     langs = sorted(common, key=lambda k: (-common[k], k))[:LANGUAGES]
     targets = np.column_stack([*[toxic & np.array([r["__lang"] == k for r in rows]) for k in langs], toxic])
     folds = np.array([(r["__id"] * 2654435761 >> 7) % FOLDS for r in rows])
-    return Chain([*[f"toxic_{k}" for k in langs], "toxic"]).fit([{intern(w) for w in words(r["__text"].lower())} for r in rows], targets, folds)
+    bags = []
+    while rows:  # a text goes once its words are taken
+        bags.append({intern(w) for w in words(rows.pop()["__text"].lower())})
+    return Chain([*[f"toxic_{k}" for k in langs], "toxic"]).fit(bags[::-1], targets, folds)
 
 
 def evaluate(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> dict[str, float]:
