@@ -1,12 +1,14 @@
-"""Walks on graphs too large for a map of marks: the same sets, in time by the length of the walk."""
+"""Walks on graphs too large for a map of marks: the same sets, in time by the length of the walk. Intervals of the threshold model."""
 
 import time
 
 import numpy as np
 import pytest
 
+from reachcover.config import ImParams
 from reachcover.functions.hashing import ONE
-from reachcover.operators import rrset
+from reachcover.operators import rrset, weights
+from reachcover.plans import maximize
 
 
 def ring(n, degree=1):
@@ -53,3 +55,21 @@ def test_visited_keys_are_those_of_a_python_set():
         have |= set(keys.tolist())
     assert table.keys().tolist() == sorted(have) and 2 * len(have) <= len(table.table)
     assert not len(table.add(np.zeros(0, np.int64))) and not len(rrset.Visited(np.zeros(0, np.int64)).keys())
+
+
+def test_intervals_work_the_weights_out_once(spark):
+    edges = spark.createDataFrame([(a, b) for a in range(12) for b in range(a)], "src long, dst long")
+    rows = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            rows.add(b.num_rows)
+            yield b
+
+    weighted = weights.reciprocal_indegree(edges)
+    weighted = weighted.mapInArrow(counted, weighted.schema)
+    maximize.Collection(weighted, spark.range(12).toDF("node"), ImParams(k=2, epsilon=0.5, model="lt")).grow(50)
+    assert rows.value == 66
+    got = {(r.src, r.dst): (r.rank, r.lo48, r.hi48) for r in weights.lt_intervals(weighted).collect()}
+    assert rows.value == 132
+    assert got == {(a, b): (a - b - 1, (a - b - 1) * (ONE // (11 - b)), (a - b) * (ONE // (11 - b))) for a, b in got} and len(got) == 66
